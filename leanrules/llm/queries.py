@@ -64,8 +64,14 @@ def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_by_size(_table(spark, sf_dir, "documents"))
 
 
+def op10_masked_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .masked_lm import masked_scores
+
+    return masked_scores(_table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op2_source_mix, op3_ngram_jaccard, op4_quality, op5_fingerprints, op6_secret_scan, op7_byte_bpe, op8_one_bit_neighbours, op9_sharding)
+    f.__name__: f for f in (op2_source_mix, op3_ngram_jaccard, op4_quality, op5_fingerprints, op6_secret_scan, op7_byte_bpe, op8_one_bit_neighbours, op9_sharding, op10_masked_lm)
 }
 
 ORACLE_SQL: dict[str, str] = {}
