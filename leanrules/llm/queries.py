@@ -12,6 +12,12 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_page_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .extraction import main_texts
+
+    return main_texts(_table(spark, sf_dir, "pages"))
+
+
 def op2_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .mixing import mix_single_sources
 
@@ -71,7 +77,7 @@ def op10_masked_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op2_source_mix, op3_ngram_jaccard, op4_quality, op5_fingerprints, op6_secret_scan, op7_byte_bpe, op8_one_bit_neighbours, op9_sharding, op10_masked_lm)
+    f.__name__: f for f in (op1_page_text, op2_source_mix, op3_ngram_jaccard, op4_quality, op5_fingerprints, op6_secret_scan, op7_byte_bpe, op8_one_bit_neighbours, op9_sharding, op10_masked_lm)
 }
 
 ORACLE_SQL: dict[str, str] = {}
