@@ -1,8 +1,71 @@
-"""A corpus pipeline of the training-data operators. See STAGES."""
+"""A corpus pipeline of the training-data operators.
 
-STAGES: list = []
+Quality, near duplicates, secrets, mixing, coding: each stage works on all that the one before kept. All but the last return the columns of `documents`;
+the mix repeats a document as a row for each time that it is taken.
+"""
+
+from __future__ import annotations
+
+from leanrules import _tokenizer_assets
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from leanrules.llm.bpe import encode_documents
+from leanrules.llm.common import spare, stored
+from leanrules.llm.jaccard import jaccard_components
+from leanrules.llm.mixing import mix_single_sources
+from leanrules.llm.quality import quality_scores
+from leanrules.llm.secrets import redacted, scan_secrets
+
+#: A document is rejected if it is likelier bad than good.
+LEAST_QUALITY = 0.5
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Drops what the positive-unlabelled classifier rejects."""
+    (own,) = spare(docs, "scored_id")
+    scores = quality_scores(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), least=LEAST_QUALITY)
+    rejected = scores.where("predicted = 0").select(F.col("doc_id").alias(own)).distinct()
+    return docs.join(rejected, F.col("doc_id").eqNullSafe(F.col(own)), "left_anti")
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Keeps, of documents that links of five-word shingles at a similarity of 0.8 connect, the one with the smallest id."""
+    own, of = spare(docs, "joined_id", "component_id")
+    groups = jaccard_components(docs, n=5, num=80, den=100)
+    extra = groups.where("doc_id <> component_id").select(F.col("doc_id").alias(own)).distinct()
+    return docs.join(extra, docs["doc_id"] == extra[own], "left_anti")
+
+
+def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Replaces secrets; lengths follow."""
+    base, spans = spare(docs, "base_spans", "spans")
+    found = scan_secrets(docs, base_col=base, spans_col=spans)
+    clean = redacted(F.col("text"), F.col(spans))
+    hit = F.size(spans) > 0
+    return found.withColumn("n_chars", F.when(hit, F.length(clean).cast("long")).otherwise(F.col("n_chars"))).withColumn("text", F.when(hit, clean).otherwise(F.col("text"))).drop(base, spans)
+
+
+def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Each source near its target: a document comes as many times as the mix takes it."""
+    own, times = spare(docs, "mixed_id", "times")
+    taken = mix_single_sources(docs).where("taken > 0").groupBy(F.col("doc_id").alias(own)).agg(F.max((F.col("taken") / F.col("size")).cast("int")).alias(times))
+    return docs.join(taken, F.col("doc_id").eqNullSafe(F.col(own))).withColumn(times, F.explode(F.sequence(F.lit(1), F.col(times)))).drop(own, times)
+
+
+def coded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token ids of what the mix takes: doc_id, n_tokens, ids_sha256, decoded_sha256."""
+    return encode_documents(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
+STAGES = [("quality", quality), ("near_duplicates", near_duplicates), ("secrets", secrets), ("mixing", mixed), ("byte_bpe", coded)]
+
+#: A classifier is trained in the first stage, which SQL cannot express.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for name, stage in STAGES[:-1]:
+        docs = stored(stage(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)
