@@ -31,10 +31,17 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps, of documents that links of five-word shingles at a similarity of 0.8 connect, the one with the smallest id."""
-    own, of = spare(docs, "joined_id", "component_id")
+    (own,) = spare(docs, "joined_id")
     groups = jaccard_components(docs, n=5, num=80, den=100)
+    groups = stored(groups, "near-duplicate-groups")
     extra = groups.where("doc_id <> component_id").select(F.col("doc_id").alias(own)).distinct()
-    return docs.join(extra, docs["doc_id"] == extra[own], "left_anti")
+    kept = docs.join(extra, docs["doc_id"] == extra[own], "left_anti")
+    again = groups.where("n_shingles > 0 and doc_id is not null").groupBy(F.col("doc_id").alias(own)).count().where("count > 1").select(own)
+    if again.isEmpty():
+        return kept
+    # rows that repeat an id: one of them stays
+    once = kept.join(again, kept["doc_id"] == again[own], "left_semi").dropDuplicates(["doc_id"])
+    return kept.join(again, kept["doc_id"] == again[own], "left_anti").unionByName(once)
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
