@@ -173,7 +173,7 @@ def shingle_sets(docs: DataFrame, id_col: str, text_col: str, n: int, num: int,
     return docs.select(F.col(f"`{id_col}`").cast("long"), F.col(f"`{text_col}`").cast("string").cast("binary")).mapInArrow(run, "id bigint, n bigint, s1 bigint, s2 bigint, keys array<bigint>")
 
 
-def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", n: int = 3, num: int = 90, den: int = 100, tile: int = 4_000_000, broadcast_rows: int = 1_000_000) -> DataFrame:
+def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", n: int = 3, num: int = 90, den: int = 100, tile: int = 4_000_000, broadcast_rows: int = 200_000) -> DataFrame:
     """(id_col, n_shingles, component_id) for every row: links are den * |intersection| >= num * |union|.
 
     tile: most shingles of a group that are held in one task. broadcast_rows: ids are broadcast only after a count within it.
