@@ -4,7 +4,7 @@ A small network predicts the class of every token from the two tokens on each si
 summed, tanh, softmax. A token is a word; the most frequent words are classes of their own, the others share classes by their endings and have a
 probability within their class from corpus counts. A document's score is the sum of the logarithms of all its tokens' conditional probabilities.
 
-What is gathered covers the corpus: words are counted over all documents; in every training round each task goes over every `stride`-th token of all its documents, from the
+What is gathered covers the corpus: words are counted over all documents; in every training round each task goes over every `stride`-th run of tokens of all its documents, from the
 last round's parameters, and the tasks' parameters are averaged by tokens. They are added up as whole numbers, so order does not matter.
 
 Defined results: a null or empty text has no tokens, log_prob 0 and a null mean; repeated rows score alike; an empty table gives no rows.
@@ -83,7 +83,15 @@ class Vocabulary(dict):
 
 def vocabulary(counts: DataFrame, frequent: int, shared: int, named: int) -> Vocabulary:
     """From counts of all words. The driver gets the `named` most frequent and one row of totals for each shared class."""
-    top = counts.orderBy(F.desc("n"), "word").limit(named).collect()
+    # only words at or above the count that leaves about `named` of them are sorted and sent
+    size = F.floor(F.log2("n") * 8)
+    sizes = sorted(counts.groupBy(size.alias("k")).count().collect(), key=lambda r: -r.k)
+    seen, floor = 0, None
+    for r in sizes:
+        seen, floor = seen + r["count"], r.k
+        if seen >= named:
+            break
+    top = counts.where(size >= floor).orderBy(F.desc("n"), "word").limit(named).collect() if sizes else []
     words = np.array([r.word for r in top], np.int64)
     n = np.array([r.n for r in top], float)
     kinds = np.array([k if k < frequent else frequent + r.ending % shared for k, r in enumerate(top)], np.int64)
@@ -123,12 +131,12 @@ class Network:
 
     def log_probs(self, around: np.ndarray, target: np.ndarray) -> np.ndarray:
         out = np.empty(len(target), np.float32)
-        for at in range(0, len(target), 8192):
-            logits = self.hidden(around[:, at : at + 8192]) @ self.outer
+        for at in range(0, len(target), 2048):
+            logits = self.hidden(around[:, at : at + 2048]) @ self.outer
             logits += self.lean
-            own = logits[np.arange(len(logits)), target[at : at + 8192]]
+            own = logits[np.arange(len(logits)), target[at : at + 2048]]
             np.minimum(logits, 60, out=logits)
-            out[at : at + 8192] = np.minimum(own, 60) - np.log(np.exp(logits, out=logits).sum(1))
+            out[at : at + 2048] = np.minimum(own, 60) - np.log(np.exp(logits, out=logits).sum(1))
         return out
 
     def gradient(self, around: np.ndarray, target: np.ndarray) -> np.ndarray:
@@ -168,8 +176,11 @@ def _looked_up(vocabulary: Vocabulary, text: bytes | None) -> np.ndarray:
     return np.fromiter(map(vocabulary.__getitem__, words), np.int64, len(words))
 
 
-def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", width: int = 32, rounds: int = 2, stride: int = 8, batch_size: int = 1024, rate: float = 0.01) -> Network:
-    """Rounds of one pass over every stride-th token of all texts, averaged over the tasks by their tokens."""
+def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", width: int = 24, rounds: int = 2, stride: int = 8, run_length: int = 64, batch_size: int = 1024, rate: float = 0.01) -> Network:
+    """Rounds of one pass over every stride-th run of run_length tokens of all texts, averaged over the tasks by their tokens.
+
+    Runs are numbered through a task's texts, each text from a new run on, and every round takes other runs.
+    """
     net = Network(vocabulary.classes, width)
     texts = docs.select(F.col(f"`{text_col}`").cast("string").cast("binary"))
     for turn in range(rounds):
@@ -191,9 +202,18 @@ def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", wid
                 if len(target):
                     waiting.append((around, target))
 
+            at = turn
             for batch in sub_batches(batches, 256):
-                around, target, _ = _windows([_looked_up(vocabulary, t.as_py()) % vocabulary.classes for t in batch.column(0)], vocabulary.classes)
-                waiting.append((around[:, turn % stride :: stride], target[turn % stride :: stride]))
+                taken = []
+                for t in batch.column(0):
+                    words = (t.as_py() or b"").split()
+                    runs = -(-len(words) // run_length)
+                    for k in range(-at % stride, runs, stride):
+                        part = words[k * run_length : (k + 1) * run_length]
+                        taken.append(np.fromiter(map(vocabulary.__getitem__, part), np.int64, len(part)) % vocabulary.classes)
+                    at += runs
+                around, target, _ = _windows(taken, vocabulary.classes)
+                waiting.append((around, target))
                 if sum(len(t) for _, t in waiting) >= batch_size:
                     learn(batch_size)
             if sum(len(t) for _, t in waiting):
@@ -230,7 +250,7 @@ def scores(docs: DataFrame, network: Network, vocabulary: Vocabulary, id_col: st
     return docs.select(F.col(f"`{id_col}`").cast("long").alias(id_col), F.col(f"`{text_col}`").cast("string").cast("binary")).mapInArrow(run, f"`{id_col}` bigint, n_tokens bigint, log_prob double, mean_log_prob double")
 
 
-def masked_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", frequent: int = 96, shared: int = 32, named: int = 50_000, **training) -> DataFrame:  # noqa: ANN003
+def masked_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", frequent: int = 72, shared: int = 24, named: int = 50_000, **training) -> DataFrame:  # noqa: ANN003
     """Counts, trains and scores."""
     words = vocabulary(stored(word_counts(docs, text_col), "words"), frequent, shared, named)
     return scores(docs, trained(docs, words, text_col, **training), words, id_col, text_col)

@@ -15,7 +15,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import stored, sub_batches
@@ -138,8 +138,15 @@ def quality_scores(
     named = labels.select(F.col(f"`{id_col}`").cast("long").alias("of"), F.col(f"`{label_col}`").cast("int").alias("y")).groupBy("of").agg(F.max("y").alias("y"), F.count("*").alias("named"))
     learnt = x.where(fold != held).join(named, x.id == named.of, "left")
     turn = F.xxhash64("id", F.lit(seed))
-    draw = lambda which, most: np.array([r.x for r in learnt.where(which).orderBy(turn, "id").limit(most).select("x").collect()], float)
-    p, u = draw(F.col("y") == 1, most_positive), draw(F.col("named").isNull(), most_unlabelled)
+    good, other = F.col("y") == 1, F.col("named").isNull()
+    n = learnt.agg(F.count_if(good).alias("p"), F.count_if(other).alias("u")).first()
+
+    def draw(which: Column, most: int, there: int) -> np.ndarray:
+        # a first cut by the hash leaves few more than asked for, so that tasks send the driver no more than that
+        some = (turn / F.lit(2.0**64) + 0.5) < 2.0 * most / max(there, 1)
+        return np.array([r.x for r in learnt.where(which & some).orderBy(turn, "id").limit(most).select("x").collect()], float)
+
+    p, u = draw(good, most_positive, n.p), draw(other, most_unlabelled, n.u)
     model = fit_pu(p, u, steps) if len(p) and len(u) else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
