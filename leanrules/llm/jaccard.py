@@ -263,6 +263,9 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     shared = stored(keyed.groupBy("key").agg(F.min(part).alias("lo"), F.max(part).alias("hi")).where("lo < hi").select("key"), "jaccard-keys")
     few = shared.count() <= 10 * broadcast_rows
     members = stored(keyed.join(F.broadcast(shared) if few else shared, "key").distinct(), "jaccard-members")
+    # copies share most of their keys: of keys with the same sets behind them one is enough
+    alike = members.groupBy("key").agg(F.bit_xor(F.xxhash64("s1")).alias("x"), F.bit_xor(F.xxhash64("s1", F.lit(1))).alias("y"), F.count("*").alias("sets")).where("sets > 1")
+    members = stored(members.join(alike.groupBy("x", "y", "sets").agg(F.min("key").alias("key")).select("key"), "key", "left_semi"), "jaccard-members")
     own = sets.join(members.select("s1").distinct(), "s1", "left_semi").groupBy("s1").agg(F.first("n").alias("n"), F.first("s2").alias("s2"), F.first("bits").alias("bits"))
     sized = members.join(own.select("s1", "n", "s2"), "s1").withColumn("weight", F.col("n") / 8)
     tiled = _tiled(sized, "key", num, den, tile).select("s1", F.explode("tiles").alias("t")).select("s1", "t.tile", "t.half").join(own.select("s1", "n", "bits"), "s1")
