@@ -166,8 +166,7 @@ def emit_found(pruned: DataFrame) -> DataFrame:
 
 def _leave_one_out(children: DataFrame, n: int, items: list[int]) -> DataFrame:
     s = [F.col(c) for c in words("s", n)]
-    each = children.select(*[c.alias(f"s{k}") for k, c in enumerate(s)], F.explode(item_array(s, items)).alias("u"))
-    s = [F.col(c) for c in words("s", n)]
+    each = children.select(*words("s", n), F.explode(item_array(s, items)).alias("u"))
     less = lambda k: F.when(F.floor(F.col("u") / 62) == k, s[k].bitwiseAND(F.bitwise_not(F.call_function("shiftleft", F.lit(1).cast("bigint"), F.pmod("u", F.lit(62)).cast("int"))))).otherwise(s[k])
     return each.select(*words("s", n), "u", *[less(k).alias(f"t{k}") for k in range(n)])
 
