@@ -118,8 +118,8 @@ def bitmap(s: np.ndarray, bits: int) -> np.ndarray:
 
 
 def bitmap_bits(n: int) -> int:
-    """A power of two, 4 to 8 bits for each element, 64 at least."""
-    return max(64, 1 << (4 * n - 1).bit_length())
+    """A power of two, 2 to 4 bits for each element, 64 at least."""
+    return max(64, 1 << (2 * n - 1).bit_length())
 
 
 def _passing(size: np.ndarray, maps: np.ndarray, num: int, den: int, side: np.ndarray | None, check) -> list[tuple[int, int]]:  # noqa: ANN001
@@ -163,7 +163,7 @@ def joined_sets(sets: list[np.ndarray], num: int, den: int, half: np.ndarray | N
     if len(size) < 2:
         return []
     side = None if half is None else np.asarray(half)[order]
-    bits = min(1 << 13, bitmap_bits(int(np.percentile(size, 90))))
+    bits = min(1 << 13, 2 * bitmap_bits(int(np.percentile(size, 90))))
     maps = np.stack([bitmap(sets[i], bits) for i in order]).view(U)
 
     def linked(r: int, p: int, need: int) -> bool:
@@ -265,8 +265,10 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     members = stored(keyed.join(F.broadcast(shared) if few else shared, "key").distinct(), "jaccard-members")
     # copies share most of their keys: of keys with the same sets behind them one is enough
     alike = members.groupBy("key").agg(F.bit_xor(F.xxhash64("s1")).alias("x"), F.bit_xor(F.xxhash64("s1", F.lit(1))).alias("y"), F.count("*").alias("sets")).where("sets > 1")
-    members = stored(members.join(alike.groupBy("x", "y", "sets").agg(F.min("key").alias("key")).select("key"), "key", "left_semi"), "jaccard-members")
+    kept = stored(alike.groupBy("x", "y", "sets").agg(F.min("key").alias("key")).select("key"), "jaccard-kept")
+    members = stored(members.join(F.broadcast(kept) if kept.count() <= 10 * broadcast_rows else kept, "key", "left_semi"), "jaccard-members")
     own = sets.join(members.select("s1").distinct(), "s1", "left_semi").groupBy("s1").agg(F.first("n").alias("n"), F.first("s2").alias("s2"), F.first("bits").alias("bits"))
+    own = stored(own, "jaccard-bitmaps")
     sized = members.join(own.select("s1", "n", "s2"), "s1").withColumn("weight", F.col("n") / 8)
     tiled = _tiled(sized, "key", num, den, tile).select("s1", F.explode("tiles").alias("t")).select("s1", "t.tile", "t.half").join(own.select("s1", "n", "bits"), "s1")
     groups = connected_components(stored(_candidates(tiled, num, den), "jaccard-candidates"))
