@@ -21,11 +21,21 @@ from leanrules.llm.secrets import redacted, scan_secrets
 LEAST_QUALITY = 0.5
 
 
+#: Most ids that are sent to every task; they are counted first, and more are joined by a shuffle.
+MOST_BROADCAST = 1_000_000
+
+
+def _counted(ids: DataFrame) -> DataFrame:
+    """A table of ids, marked for broadcast if it is small enough. Texts then stay where they are."""
+    ids = stored(ids, "ids")
+    return F.broadcast(ids) if ids.count() <= MOST_BROADCAST else ids
+
+
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops what the positive-unlabelled classifier rejects."""
     (own,) = spare(docs, "scored_id")
     scores = quality_scores(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), least=LEAST_QUALITY)
-    rejected = scores.where("predicted = 0").select(F.col("doc_id").alias(own)).distinct()
+    rejected = _counted(scores.where("predicted = 0").select(F.col("doc_id").alias(own)).distinct())
     return docs.join(rejected, F.col("doc_id").eqNullSafe(F.col(own)), "left_anti")
 
 
@@ -34,7 +44,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     (own,) = spare(docs, "joined_id")
     groups = jaccard_components(docs, n=5, num=80, den=100)
     groups = stored(groups, "near-duplicate-groups")
-    extra = groups.where("doc_id <> component_id").select(F.col("doc_id").alias(own)).distinct()
+    extra = _counted(groups.where("doc_id <> component_id").select(F.col("doc_id").alias(own)).distinct())
     kept = docs.join(extra, docs["doc_id"] == extra[own], "left_anti")
     again = groups.where("n_shingles > 0 and doc_id is not null").groupBy(F.col("doc_id").alias(own)).count().where("count > 1").select(own)
     if again.isEmpty():
@@ -57,6 +67,7 @@ def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each source near its target: a document comes as many times as the mix takes it."""
     own, times = spare(docs, "mixed_id", "times")
     taken = mix_single_sources(docs).where("taken > 0").groupBy(F.col("doc_id").alias(own)).agg(F.max((F.col("taken") / F.col("size")).cast("int")).alias(times))
+    taken = _counted(taken)
     return docs.join(taken, F.col("doc_id").eqNullSafe(F.col(own))).withColumn(times, F.explode(F.sequence(F.lit(1), F.col(times)))).drop(own, times)
 
 
