@@ -148,7 +148,7 @@ class _Run:
                 has[:, i] = (df[f"w{i // BITS}"].to_numpy() >> (i % BITS)) & 1
             w = df[["w_pos", "w_neg"]].to_numpy(np.int64)
             beta = float("inf") if pd.isna(one["beta"]) else float(one["beta"])
-            got = mine_subtree(has, w, stem, list(one["of"]), float(one["z"]), beta, r.minsup, r.minconf, r.imp, r.max_len, order, use, opts.constraints)
+            got = mine_subtree(has, w, stem, [int(i) for i in one["of"]], float(one["z"]), beta, r.minsup, r.minconf, r.imp, r.max_len, order, use, opts.constraints)
             rows = [(*mask_of(items, n), p, q, z) for items, p, q, z in got]
             return pd.DataFrame(rows, columns=[*words("s", n), "pos", "neg", "z0"])
 
