@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from .fixtures import LINE12
@@ -30,7 +31,7 @@ def register_views(spark: SparkSession, rules: DataFrame, catalog: DataFrame) ->
     catalog.createOrReplaceTempView("lr_items")
 
 
-@udtf(returnType="s bigint, sub bigint")
+@udtf(returnType=T.StructType([T.StructField("s", T.LongType()), T.StructField("sub", T.LongType())]))
 class ProperSubsets:
     """(s, sub) for every proper subset of a mask, the empty one included."""
 
@@ -72,7 +73,7 @@ _NAMES = " UNION ALL ".join(f"SELECT {k} AS k, '{x}' AS x" for k, x in enumerate
 add("q_udf_label", q_udf_label, power_set(LINE12) + f",\nnm AS ({_NAMES})\nSELECT s, coalesce(string_agg(x, ' & ' ORDER BY k), '') AS rule FROM ps LEFT JOIN nm ON (s >> k) & 1 = 1 WHERE bit_count(s) <= 2 GROUP BY s")
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def target_entropy(pos: pd.Series, neg: pd.Series) -> float:
     """Entropy in bits of the target within a group of weighted rows."""
     p, q = float(pos.sum()), float(neg.sum())
