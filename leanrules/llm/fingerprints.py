@@ -37,14 +37,14 @@ CHUNK = 96_000
 
 
 def _laid(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """The texts one after another, with fillers between that equal nothing near, and where each begins."""
+    """The texts one after another, with fillers around each that equal nothing near, and where each begins."""
     filler = np.arange(256, 256 + 2 * WINDOW, dtype=np.uint16)
-    parts, at, n = [], [], 0
+    parts, at, n = [filler], [], len(filler)
     for t in texts:
         at.append(n)
         parts += [np.frombuffer(t, np.uint8).astype(np.uint16), filler]
         n += len(t) + len(filler)
-    return np.concatenate(parts) if parts else np.empty(0, np.uint16), np.array(at, np.int64)
+    return np.concatenate(parts), np.array(at, np.int64)
 
 
 def entropy_bins(x: np.ndarray) -> np.ndarray:
