@@ -1,4 +1,7 @@
-"""The miner: level by level, by branches, or by subtrees handed to tasks; then exact improvement."""
+"""The miner: level by level, by branches, or by subtrees handed to tasks; then exact improvement.
+
+The default goes level by level until a node's rows fit in a task (`handoff_rows`) and mines all below it there.
+"""
 
 from __future__ import annotations
 
@@ -114,6 +117,16 @@ class _Run:
             if r.max_len is not None and level >= r.max_len:
                 return
             nodes = Fr.prune_uncounted(children, r, opts).where("reason is null and size(exts) > 0").drop("reason", "z0")
+            if name == "hybrid":
+                nodes = self.handed_off(nodes)
+
+    def handed_off(self, nodes: DataFrame) -> DataFrame:
+        """Nodes whose rows fit in a task are mined there; the others are returned. A node's rows are at most its pos and neg."""
+        nodes = stored(nodes, "nodes")
+        fit = nodes.where(F.col("pos") + F.col("neg") <= self.opts.handoff_rows)
+        if not fit.isEmpty():
+            self.subtrees(fit)
+        return nodes.where(F.col("pos") + F.col("neg") > self.opts.handoff_rows)
 
     def branches(self, first: DataFrame) -> None:
         """Depth first over the level-1 branches, each over its own rows; a branch learns from the long counts of branches before it that contain its items."""
@@ -137,7 +150,8 @@ class _Run:
     def subtrees(self, nodes: DataFrame) -> None:
         """Each node's rows go to one task, which mines all below it."""
         n, r, opts = self.n, self.r, self.opts
-        hits = self.wtx.join(F.broadcast(nodes), contains([self.wtx[c] for c in words("w", n)], [nodes[c] for c in words("s", n)]))
+        side = F.broadcast(nodes) if nodes.count() <= 200_000 else nodes
+        hits = self.wtx.join(side, contains([self.wtx[c] for c in words("w", n)], [nodes[c] for c in words("s", n)]))
         ids, use, order = self.ids, opts.use_bounds, opts.order
 
         def solve(df: pd.DataFrame) -> pd.DataFrame:
@@ -163,9 +177,7 @@ def mine_candidates(wtx: DataFrame, items: list[tuple[int, int, int]], r: Resolv
     spark = wtx.sparkSession
     root = Fr.seed_root(spark, items, r, run.n)
     rows = wtx.count()
-    mode = opts.traversal
-    if mode == "auto":
-        mode = "hybrid" if rows <= opts.handoff_rows else "bfs"
+    mode = "hybrid" if opts.traversal == "auto" else opts.traversal
     if mode == "bfs":
         run.levels(root, 0, wtx, "bfs")
     else:
@@ -180,7 +192,12 @@ def mine_candidates(wtx: DataFrame, items: list[tuple[int, int, int]], r: Resolv
         nodes = stored(nodes, "nodes")
         run.noted(mode, 0, 1, counted, root, 0, 0, rows, began)
         if r.max_len is None or r.max_len > 1:
-            run.branches(nodes) if mode == "dfs" else run.subtrees(nodes)
+            if mode == "dfs":
+                run.branches(nodes)
+            elif rows <= opts.handoff_rows:
+                run.subtrees(nodes)
+            else:
+                run.levels(run.handed_off(nodes), 1, wtx, "hybrid")
     out = run.rules[0]
     for more in run.rules[1:]:
         out = out.unionByName(more)

@@ -412,6 +412,7 @@ _VARIANTS: dict[str, MineOptions] = {
     "peer_support": MineOptions(traversal="bfs", peer_support=True),
     "dfs": MineOptions(traversal="dfs"),
     "hybrid": MineOptions(traversal="hybrid"),
+    "hybrid_deep": MineOptions(traversal="hybrid", handoff_rows=300),
     "projected": MineOptions(traversal="bfs", counting="projected"),
     **{f"count_{k}": MineOptions(traversal="bfs", counting=c) for k, c in (("wide", "wide"), ("trie", "stem_trie"), ("percand", "per_candidate"), ("arrow", "arrow"))},
     **{f"order_{o}": MineOptions(traversal="hybrid", order=o) for o in ("lexical", "support", "rule_support", "confidence")},
