@@ -176,7 +176,7 @@ def _looked_up(vocabulary: Vocabulary, text: bytes | None) -> np.ndarray:
     return np.fromiter(map(vocabulary.__getitem__, words), np.int64, len(words))
 
 
-def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", width: int = 24, rounds: int = 3, stride: int = 8, run_length: int = 64, batch_size: int = 1024, rate: float = 0.01) -> Network:
+def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", width: int = 24, rounds: int = 3, stride: int = 12, run_length: int = 64, batch_size: int = 1024, rate: float = 0.01) -> Network:
     """Rounds of one pass over every stride-th run of run_length tokens of all texts, averaged over the tasks by their tokens.
 
     Runs are numbered through a task's texts, each text from a new run on, and every round takes other runs.
