@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import sub_batches
+from .common import stored, sub_batches
 from .jaccard import mixed
 
 # Element names of HTML by what they do here.
@@ -221,8 +221,8 @@ def settled(blocks: list[tuple[str, int, int, bool]], covered: list[int] | None,
     return "\n\n".join(out), hits
 
 
-def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", span: int = 6) -> DataFrame:
-    """(id_col, url_col, text, n_chars, covered_tokens) of every page."""
+def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", span: int = 6, broadcast_rows: int = 1_000_000) -> DataFrame:
+    """(id_col, url_col, text, n_chars, covered_tokens) of every page. broadcast_rows: runs are broadcast only after a count within it."""
     host = F.coalesce(F.lower(F.regexp_extract(F.col(f"`{url_col}`"), r"^(?:[A-Za-z][A-Za-z0-9+.-]*:)?//(?:[^/?#@]*@)?([^/?#:]+)", 1)), F.lit(""))
     body = F.coalesce(F.col(f"`{html_col}`").cast("string"), F.lit(""))
     rows = pages.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{url_col}`").alias("url"), body.alias("html"), F.xxhash64(F.coalesce(F.col(f"`{url_col}`").cast("string"), F.lit("")), body).alias("page"), F.xxhash64(host).alias("host"), F.xxhash64(body).alias("same"))
@@ -243,6 +243,8 @@ def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
 
     suffixes = rows.select("html", "page", "host", "same").mapInArrow(streamed, "page bigint, same bigint, lead bigint, at int")
     runs = suffixes.groupBy("lead").agg(F.min("same").alias("lo"), F.max("same").alias("hi")).where("lo <> hi").select("lead")
+    runs = stored(runs, "page-runs")
+    runs = F.broadcast(runs) if runs.count() <= broadcast_rows else runs
     covered = suffixes.join(runs, "lead", "left_semi").groupBy(F.col("page").alias("of")).agg(F.collect_set("at").alias("covered"))
 
     def extracted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
