@@ -43,7 +43,7 @@ def mixed(x: np.ndarray) -> np.ndarray:
 class WordHashes(dict):
     """Hash of each word seen; emptied when full."""
 
-    def __init__(self, most: int = 400_000):
+    def __init__(self, most: int = 200_000):
         super().__init__()
         self.most = most
 
@@ -237,7 +237,7 @@ def _candidates(tiled: DataFrame, num: int, den: int) -> DataFrame:
             got = joined_bitmaps([r[2] for r in rows], [r[3] for r in rows], num, den, None if rows[0][1] is None else np.array([r[1] for r in rows]))
             return pa.RecordBatch.from_arrays([pa.array([rows[a][0] for a, _ in got], pa.int64()), pa.array([rows[b][0] for _, b in got], pa.int64())], names=["a", "b"])
 
-        for batch in batches:
+        for batch in sub_batches(batches, 1024):
             for at, name, half, n, bits in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if at != now:
                     if len(rows) > 1:
@@ -311,7 +311,7 @@ def _links(docs: DataFrame, nodes: DataFrame, id_col: str, text_col: str, n: int
             pairs = joined_sets(sets, num, den, None if not halves or halves[0] is None else np.array(halves))
             return pa.RecordBatch.from_arrays([pa.array([names[i] for i, _ in pairs], pa.string()), pa.array([names[j] for _, j in pairs], pa.string())], schema=schema)
 
-        for batch in batches:
+        for batch in sub_batches(batches, 1024):
             for at, half, name, body in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if at != now:
                     if len(sets) > 1:
