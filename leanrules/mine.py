@@ -8,6 +8,7 @@ from __future__ import annotations
 import time
 from collections.abc import Sequence
 from dataclasses import replace
+from decimal import Decimal
 
 import numpy as np
 import pandas as pd
@@ -19,7 +20,7 @@ from . import measures as M
 from .counting import count_level
 from .encode import compact, encode_masks, project_items
 from .local import mine_subtree
-from .model import BITS, MineOptions, MineResult, NodeLimit, Resolved, Thresholds, bit, contains, item_array, mask_of, stored, word_count, words
+from .model import BITS, SLACK, MineOptions, MineResult, NodeLimit, Resolved, Thresholds, bit, contains, item_array, mask_of, stored, word_count, words
 from .refine import drop_by_peers, refine_rules
 
 STATS = "run string, level int, nodes_in bigint, nodes_counted bigint, dead_sup bigint, dead_conf bigint, dead_imp_a bigint, dead_imp_b bigint, exts_dropped bigint, rules_emitted bigint, passes int, rows_held bigint, seconds double"
@@ -204,6 +205,21 @@ def mine_candidates(wtx: DataFrame, items: list[tuple[int, int, int]], r: Resolv
     return stored(out, "candidates"), run.stats
 
 
+def exactly_lean(rules: DataFrame, wtx: DataFrame, minimp: float) -> DataFrame:
+    """Rules that beat their best sub-rule by minimp in whole numbers: pos * n_sub - pos_sub * n >= minimp * n * n_sub, with minimp as written."""
+    n = word_count(wtx)
+    one = lambda k: F.aggregate("best_sub", F.lit(0).cast("bigint"), lambda a, i: F.when(F.floor(i / BITS) == k, a.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("bigint"), F.pmod(i, F.lit(BITS)).cast("int")))).otherwise(a))
+    subs = rules.select(*[one(k).alias(f"s{k}") for k in range(n)]).distinct()
+    counts = M.count_sets(wtx, subs).select(*[F.col(a).alias(b) for a, b in zip(words("s", n), words("t", n), strict=True)], F.col("pos").alias("t_pos"), (F.col("pos") + F.col("neg")).alias("t_n"))
+    scale = 10**12
+    whole = lambda c: c.cast("decimal(38,0)")
+    own = F.col("pos") + F.col("neg")
+    gain = whole(F.col("pos")) * F.col("t_n") - whole(F.col("t_pos")) * own
+    enough = whole(gain * F.lit(scale).cast("decimal(13,0)")) >= whole(F.lit(int(Decimal(str(minimp)) * scale)).cast("decimal(13,0)") * whole(own * F.lit(1)) * F.col("t_n"))
+    keyed = rules.withColumns({f"t{k}": one(k) for k in range(n)})
+    return keyed.join(counts, words("t", n)).where(enough).select(*rules.columns)
+
+
 def finished(rules: DataFrame, r: Resolved, labels: Sequence[str] | None = None, target: str = "target") -> DataFrame:
     """The result's columns from s0.., pos, neg and, where known, improvement, best_sub, best_sub_conf."""
     n = word_count(rules, "s")
@@ -238,18 +254,18 @@ def mine_masks(wtx: DataFrame, m: int, thr: Thresholds, opts: MineOptions = Mine
     if opts.refine == "none":
         rules = cands.drop("z0")
     else:
-        peers = cands if r.minimp is None else drop_by_peers(cands, r.minimp)
+        peers = cands if r.minimp is None else drop_by_peers(cands, r.minimp - SLACK)
         if opts.refine == "peers_only":
             rules = peers.drop("z0")
         elif opts.refine == "naive":
             from .refine import refine_naive
 
             rules = refine_naive(stored(peers, "peers"), wtx).drop("z0")
-            rules = stored(rules if r.minimp is None else rules.where(F.col("improvement") >= r.minimp), "rules")
+            rules = stored(rules if r.minimp is None else rules.where(F.col("improvement") >= r.minimp - SLACK), "rules")
         else:
             rules = refine_rules(peers, wtx, r.minimp).drop("z0")
-            if r.minimp is not None:
-                rules = rules.where(F.col("improvement") >= r.minimp)
+        if r.minimp is not None and "improvement" in rules.columns:
+            rules = exactly_lean(rules, wtx, r.minimp) if r.exact else rules.where(F.col("improvement") >= r.minimp)
     if r.minconf > 0:
         rules = rules.where(M.confidence(F.col("pos"), F.col("neg")) >= r.minconf)
     out = finished(rules, r, labels, target)

@@ -600,10 +600,15 @@ add("w_orders_baskets", w_orders_baskets, _BASKET_SQL)
 def w_event_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = stored(event_sessions(spark, sf_dir), "sessions")
     names = sorted(r.i for r in rows.select(F.explode("items").alias("i")).distinct().collect())
-    got = mine_rules(rows, F.col("is_target"), {i: F.array_contains("items", i) for i in names}, Thresholds(mincov=0.02, minimp=0.01, max_len=3)).rules
+    got = mine_rules(rows, F.col("is_target"), {i: F.array_contains("items", i) for i in names}, Thresholds(mincov=0.02, minimp=0.01, max_len=2)).rules
     return got.select(F.array_join(F.array_sort(F.split("labels", " & ")), " & ").alias("rule"), "pos", "neg", "confidence", "improvement")
 
 
+_SESSIONS = """WITH e AS (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events),
+g AS (SELECT *, user_id || '/' || sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS id FROM e),
+src AS (SELECT id, bool_or(event_type = 'purchase') AS t FROM g GROUP BY id),
+raw AS (SELECT id, 'type=' || event_type AS i FROM g WHERE event_type <> 'purchase' UNION SELECT id, 'value=' || CASE WHEN value < 20 THEN 'low' WHEN value < 80 THEN 'mid' ELSE 'high' END FROM g UNION SELECT id, 'hour=' || CAST(floor(hour(ts) / 6) AS BIGINT) FROM g UNION SELECT id, 'k=' || CAST(floor(CAST(json_extract(props, '$.k') AS INTEGER) / 25) AS BIGINT) FROM g),
+it AS MATERIALIZED (SELECT raw.id, t, i FROM raw JOIN src USING (id))"""
 add("w_event_sessions", w_event_sessions)
 
 
@@ -614,7 +619,19 @@ def w_embed_signs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("labels", "pos", "neg", "confidence", "improvement")
 
 
-add("w_embed_signs", w_embed_signs)
+def _short_rules_sql(items: str, mincov: float, minimp: float, label: str) -> str:
+    """Rules of one or two items from a relation it(id, t, i) over src(id, t)."""
+    return f"""{items},
+tot AS (SELECT count(*) AS n, count(*) FILTER (WHERE t) AS npos FROM src), ms AS (SELECT {minsup(mincov)} AS m),
+c1 AS (SELECT i, count(*) FILTER (WHERE t) AS pos, count(*) FILTER (WHERE NOT t) AS neg FROM it GROUP BY i),
+c2 AS (SELECT a.i AS i, b.i AS j, count(*) FILTER (WHERE a.t) AS pos, count(*) FILTER (WHERE NOT a.t) AS neg FROM it a JOIN it b ON a.id = b.id AND a.i < b.i GROUP BY ALL),
+r1 AS (SELECT i, pos, neg, pos / CAST(pos + neg AS DOUBLE) AS conf, npos / CAST(n AS DOUBLE) AS best FROM c1, tot),
+r2 AS (SELECT c2.i, c2.j, c2.pos, c2.neg, c2.pos / CAST(c2.pos + c2.neg AS DOUBLE) AS conf, greatest(a.conf, b.conf, a.best) AS best FROM c2 JOIN r1 a ON a.i = c2.i JOIN r1 b ON b.i = c2.j)
+SELECT {label}, pos, neg, conf AS confidence, conf - best AS improvement FROM (SELECT i, NULL AS j, pos, neg, conf, best FROM r1 UNION ALL SELECT i, j, pos, neg, conf, best FROM r2), ms WHERE pos >= m AND conf - best >= {minimp}"""
+
+
+ORACLE["w_event_sessions"] = _short_rules_sql(_SESSIONS, 0.02, 0.01, "i || coalesce(' & ' || j, '') AS rule")
+add("w_embed_signs", w_embed_signs, _short_rules_sql("WITH src AS (SELECT vec_id AS id, coalesce(label = 3, false) AS t, embedding FROM embeddings), it AS MATERIALIZED (SELECT id, t, 2 * k + CASE WHEN embedding[k + 1] > 0 THEN 0 ELSE 1 END AS i FROM src, (SELECT CAST(range AS INTEGER) AS k FROM range(64)))", 0.3, 0.02, "i || coalesce(' & ' || j, '') AS labels"))
 
 
 def w_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -689,6 +706,8 @@ mx AS (SELECT a.s, max(b.conf) AS best FROM ps a JOIN ps b ON (a.s & b.s) = b.s
 SELECT s, pos, neg, conf AS confidence, conf - best AS improvement, CASE WHEN neg > 0 THEN 150.0 * (pos + neg) / (1000 * neg) END AS conviction FROM ps JOIN mx USING (s) WHERE pos >= 19 AND conf - best >= 0.01"""
 add("x_grocery", lambda spark, d: _result(mine_masks(grocery(spark), 4, Thresholds(minsup=19, minimp=0.01)).rules, "s", "pos", "neg", "confidence", "improvement", "conviction"), _GROCERY_SQL)
 
+add("mine_exact", lambda spark, d: _result(mine_masks(grocery(spark), 4, Thresholds(minsup=19, minimp=0.1, exact=True)).rules, "s", "pos", "neg"), _GROCERY_SQL.split("\nSELECT")[0].replace("mx AS (SELECT a.s, max(b.conf) AS best FROM", "mx AS (SELECT a.s, min(10 * (a.pos * (b.pos + b.neg) - b.pos * (a.pos + a.neg)) - (a.pos + a.neg) * (b.pos + b.neg)) AS spare FROM") + "\nSELECT s, pos, neg FROM ps JOIN mx USING (s) WHERE pos >= 19 AND spare >= 0")
+
 
 # --- costs ----------------------------------------------------------------------------------------------------------
 
@@ -730,3 +749,37 @@ def x_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 add("x_orders", x_orders)
+
+
+def x_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Nodes that a search of one task counts with all caps and without each of them, and the rules before refinement."""
+    import numpy as np
+
+    from .local import mine_subtree
+
+    every = frozenset({"sup", "conf", "imp_a", "imp_b"})
+    rows = []
+    for fx in ALL12:
+        wtx = fx.wtx(spark, sf_dir).toPandas()  # at most 4096 masks
+        has, w = (wtx["w0"].to_numpy()[:, None] >> np.arange(12)) & 1 == 1, wtx[["w_pos", "w_neg"]].to_numpy(np.int64)
+        npos, nneg = (int(x) for x in w.sum(0))
+        for name, use in (("all", every), *((f"without {b}", every - {b}) for b in ("conf", "imp_a", "imp_b")), ("support only", frozenset({"sup"}))):
+            stats: dict[str, int] = {}
+            got = mine_subtree(has, w, (), list(range(12)), npos / max(1, npos + nneg), float("inf"), M.resolve_minsup(Thresholds(mincov=0.1), npos), npos / max(1, npos + nneg), 0.02, None, "loss_desc", use, (), stats)
+            rows.append((fx.name, name, stats.get("counted", 0), len(got)))
+    return spark.createDataFrame(rows, "workload string, caps string, nodes bigint, rules bigint")
+
+
+add("x_ablation", x_ablation)
+
+
+def x_peers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Nodes and passes of a breadth-first run with and without what peers add."""
+    out = []
+    for name, opts in (("plain", BFS), ("peers", MineOptions(traversal="bfs", peers=True, peer_support=True))):
+        got = mine_masks(EMB12.wtx(spark, sf_dir), 12, Thresholds(mincov=0.2, minimp=0.02), opts).stats
+        out.append(got.agg(F.lit(name).alias("run"), F.sum("nodes_counted").alias("nodes"), F.sum("passes").alias("passes"), F.sum("rules_emitted").alias("emitted")))
+    return out[0].union(out[1])
+
+
+add("x_peers", x_peers)

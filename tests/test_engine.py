@@ -104,3 +104,25 @@ def test_two_mask_words(spark):
     for opts in (MineOptions(), MineOptions(traversal="bfs", counting="stem_trie"), MineOptions(traversal="bfs", counting="arrow")):
         got = rules(mine_masks(wtx, 70, Thresholds(minsup=5, minimp=0.1), opts))
         assert {k: (r.pos, r.neg) for k, r in got.items()} == {(0,): (35, 22), (65,): (35, 22), (0, 65): (30, 2)}
+
+
+def test_exact_comparison_keeps_a_margin_met_exactly(spark):
+    plain = rules(mine_masks(grocery(spark), 4, Thresholds(minsup=19, minimp=0.1)))
+    exact = rules(mine_masks(grocery(spark), 4, Thresholds(minsup=19, minimp=0.1, exact=True)))
+    assert set(plain) == {(2,)} and set(exact) == {(2,), (3,)}
+
+
+@pytest.mark.parametrize("rows", [3, 40, 10**6])
+def test_hybrid_hands_off_at_any_size(spark, rows):
+    wtx = random_masks(spark).cache()
+    want = {(r.s0, r.pos) for r in mine_masks(wtx, 6, Thresholds(minsup=12, minimp=0.01), MineOptions(traversal="bfs")).rules.collect()}
+    assert {(r.s0, r.pos) for r in mine_masks(wtx, 6, Thresholds(minsup=12, minimp=0.01), MineOptions(traversal="hybrid", handoff_rows=rows)).rules.collect()} == want
+
+
+def test_score_rows_with_ties(spark):
+    from leanrules.relational import apply_rules
+
+    rows = spark.createDataFrame([(3,), (0,), (1,)], "w0 bigint")
+    found = spark.createDataFrame([(1, 5, 0.5), (2, 5, 0.5), (4, 9, 0.9)], "s0 bigint, pos bigint, confidence double")
+    got = {r.w0: (r.n_rules, r.best_s0) for r in apply_rules(rows, found).collect()}
+    assert got == {3: (2, 1), 0: (0, None), 1: (1, 1)}
