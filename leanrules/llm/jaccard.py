@@ -17,6 +17,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -261,12 +262,18 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     # only whether a key has different sets is asked for here, so 48 bits of the fingerprints will do
     part = F.shiftright("s1", 16)
     shared = stored(keyed.groupBy("key").agg(F.min(part).alias("lo"), F.max(part).alias("hi")).where("lo < hi").select("key"), "jaccard-keys")
-    few = shared.count() <= 10 * broadcast_rows
-    members = stored(keyed.join(F.broadcast(shared) if few else shared, "key").distinct(), "jaccard-members")
+    n_shared = shared.count()
+    if n_shared <= 10 * broadcast_rows:  # some at a time, so that what every task holds stays small
+        turns = max(1, -(-2 * n_shared // (5 * broadcast_rows)))
+        mine = lambda df, k: df.where(F.pmod("key", F.lit(turns)) == k)
+        parts = [stored(mine(keyed, k).join(F.broadcast(mine(shared, k)), "key").distinct(), "jaccard-members") for k in range(turns)]
+        members = reduce(DataFrame.union, parts)
+    else:
+        members = stored(keyed.join(shared, "key").distinct(), "jaccard-members")
     # copies share most of their keys: of keys with the same sets behind them one is enough
     alike = members.groupBy("key").agg(F.bit_xor(F.xxhash64("s1")).alias("x"), F.bit_xor(F.xxhash64("s1", F.lit(1))).alias("y"), F.count("*").alias("sets")).where("sets > 1")
     kept = stored(alike.groupBy("x", "y", "sets").agg(F.min("key").alias("key")).select("key"), "jaccard-kept")
-    members = stored(members.join(F.broadcast(kept) if kept.count() <= 10 * broadcast_rows else kept, "key", "left_semi"), "jaccard-members")
+    members = stored(members.join(F.broadcast(kept) if kept.count() <= 5 * broadcast_rows else kept, "key", "left_semi"), "jaccard-members")
     own = sets.join(members.select("s1").distinct(), "s1", "left_semi").groupBy("s1").agg(F.first("n").alias("n"), F.first("s2").alias("s2"), F.first("bits").alias("bits"))
     own = stored(own, "jaccard-bitmaps")
     sized = members.join(own.select("s1", "n", "s2"), "s1").withColumn("weight", F.col("n") / 8)
