@@ -131,7 +131,7 @@ add("m_lift_gain", m_lift_gain, improvements(LINE12) + "\nSELECT s, improvement
 # --- thresholds -----------------------------------------------------------------------------------------------------
 
 
-def _scalar(name: str, make: Callable[[int, int], list[tuple]], kinds: str) -> Query:
+def _scalar(make: Callable[[int, int], list[tuple]], kinds: str) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         return spark.createDataFrame(make(*M.totals(LINE12.wtx(spark, sf_dir))), kinds)
 
@@ -139,9 +139,9 @@ def _scalar(name: str, make: Callable[[int, int], list[tuple]], kinds: str) -> Q
 
 
 _LEVELS = (0.8, 0.5, 0.2, 0.1, 0.05, 0.01)
-add("t_minsup_from_cov", _scalar("", lambda n, t: [(c, M.resolve_minsup(Thresholds(mincov=c), t)) for c in _LEVELS], "mincov double, minsup bigint"), power_set(LINE12) + "\nSELECT CAST(c AS DOUBLE) AS mincov, CAST(ceil(c * CAST(npos AS DECIMAL(18,0))) AS BIGINT) AS minsup FROM (VALUES " + ", ".join(f"(CAST({c} AS DECIMAL(6,3)))" for c in _LEVELS) + ") v(c), tot")
-add("t_conf_from_lift", _scalar("", lambda n, t: [(x, M.conf_from_lift(x, n, t)) for x in (1.0, 1.5, 2.0, 3.0)], "minlift double, minconf double"), power_set(LINE12) + "\nSELECT x AS minlift, x * npos / n AS minconf FROM (VALUES (CAST(1.0 AS DOUBLE)), (1.5), (2.0), (3.0)) v(x), tot")
-add("t_conf_from_conviction", _scalar("", lambda n, t: [(x, M.conf_from_conviction(x, n, t)) for x in (1.0, 1.5, 2.0, 4.0)], "minconviction double, minconf double"), power_set(LINE12) + "\nSELECT x AS minconviction, 1 - (n - npos) / CAST(n AS DOUBLE) / x AS minconf FROM (VALUES (CAST(1.0 AS DOUBLE)), (1.5), (2.0), (4.0)) v(x), tot")
+add("t_minsup_from_cov", _scalar(lambda n, t: [(c, M.resolve_minsup(Thresholds(mincov=c), t)) for c in _LEVELS], "mincov double, minsup bigint"), power_set(LINE12) + "\nSELECT CAST(c AS DOUBLE) AS mincov, CAST(ceil(c * CAST(npos AS DECIMAL(18,0))) AS BIGINT) AS minsup FROM (VALUES " + ", ".join(f"(CAST({c} AS DECIMAL(6,3)))" for c in _LEVELS) + ") v(c), tot")
+add("t_conf_from_lift", _scalar(lambda n, t: [(x, M.conf_from_lift(x, n, t)) for x in (1.0, 1.5, 2.0, 3.0)], "minlift double, minconf double"), power_set(LINE12) + "\nSELECT x AS minlift, x * npos / n AS minconf FROM (VALUES (CAST(1.0 AS DOUBLE)), (1.5), (2.0), (3.0)) v(x), tot")
+add("t_conf_from_conviction", _scalar(lambda n, t: [(x, M.conf_from_conviction(x, n, t)) for x in (1.0, 1.5, 2.0, 4.0)], "minconviction double, minconf double"), power_set(LINE12) + "\nSELECT x AS minconviction, 1 - (n - npos) / CAST(n AS DOUBLE) / x AS minconf FROM (VALUES (CAST(1.0 AS DOUBLE)), (1.5), (2.0), (4.0)) v(x), tot")
 
 
 # --- preparation ----------------------------------------------------------------------------------------------------
@@ -581,8 +581,7 @@ def _basket_items(spark: SparkSession, sf_dir: str, target: str) -> tuple[DataFr
 
 def w_orders_baskets(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows, items = _basket_items(spark, sf_dir, "brand=Brand#11")
-    first = next((i for i in ["brand=Brand#11"]), "")
-    got = mine_rules(rows, F.array_contains("items", first), items, Thresholds(mincov=0.05, minimp=0.002, max_len=2)).rules
+    got = mine_rules(rows, F.array_contains("items", "brand=Brand#11"), items, Thresholds(mincov=0.05, minimp=0.002, max_len=2)).rules
     return got.select(F.array_join(F.array_sort(F.split("labels", " & ")), " & ").alias("rule"), "pos", "neg", "confidence", "improvement")
 
 
