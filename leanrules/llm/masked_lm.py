@@ -4,8 +4,8 @@ A small network predicts the class of every token from the two tokens on each si
 summed, tanh, softmax. A token is a word; the most frequent words are classes of their own, the others share classes by their endings and have a
 probability within their class from corpus counts. A document's score is the sum of the logarithms of all its tokens' conditional probabilities.
 
-What is gathered covers the corpus: words are counted over all documents; in every training round each task goes over every `stride`-th run of tokens of all its documents, from the
-last round's parameters, and the tasks' parameters are averaged by tokens. They are added up as whole numbers, so order does not matter.
+What is gathered covers the corpus: words are counted over all documents; the training rounds together go over every run of tokens of all documents, each round over a share that the text's
+hash and the run's number decide. In a round each task starts from the last round's parameters, and the tasks' parameters are averaged by tokens. They are added up as whole numbers, so order does not matter.
 
 Defined results: a null or empty text has no tokens, log_prob 0 and a null mean; repeated rows score alike; an empty table gives no rows.
 """
@@ -142,15 +142,20 @@ class Network:
     def gradient(self, around: np.ndarray, target: np.ndarray) -> np.ndarray:
         """Of the mean negative log-probability."""
         z = self.hidden(around)
-        logits = z @ self.outer + self.lean
-        p = np.exp(logits - logits.max(1, keepdims=True))
+        p = z @ self.outer
+        p += self.lean
+        np.exp(np.minimum(p, 60, out=p), out=p)
         p /= p.sum(1, keepdims=True)
         p[np.arange(len(p)), target] -= 1
         p /= len(p)
         back = (p @ self.outer.T) * (1 - z * z)
-        places = np.arange(self.classes + 1)[:, None]
-        inner = [(places == side).astype(np.float32) @ back for side in around]
-        return np.concatenate([*(x.ravel() for x in inner), back.sum(0), (z.T @ p).ravel(), p.sum(0)])
+        inner = np.zeros((len(around), self.classes + 1, self.width), back.dtype)
+        for k, side in enumerate(around):  # sums of the rows of each class, in sorted order
+            order = np.argsort(side.astype(np.int16), kind="stable")
+            places = side[order]
+            first = np.flatnonzero(np.r_[True, places[1:] != places[:-1]])
+            inner[k, places[first]] = np.add.reduceat(back[order], first, axis=0)
+        return np.concatenate([inner.ravel(), back.sum(0), (z.T @ p).ravel(), p.sum(0)])
 
 
 class Adam:
@@ -176,12 +181,14 @@ def _looked_up(vocabulary: Vocabulary, text: bytes | None) -> np.ndarray:
     return np.fromiter(map(vocabulary.__getitem__, words), np.int64, len(words))
 
 
-def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", width: int = 24, rounds: int = 3, stride: int = 12, run_length: int = 64, batch_size: int = 1024, rate: float = 0.01) -> Network:
-    """Rounds of one pass over every stride-th run of run_length tokens of all texts, averaged over the tasks by their tokens.
+def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", width: int = 24, rounds: int = 3, stride: int | None = None, run_length: int = 64, batch_size: int = 1024, rate: float = 0.01) -> Network:
+    """Rounds over every stride-th run of run_length tokens of all texts, averaged over the tasks by their tokens.
 
-    Runs are numbered through a task's texts, each text from a new run on, and every round takes other runs.
+    Every round takes other runs, and stride is the number of rounds unless given, so the rounds together go over all runs once. Which runs a round
+    takes depends on the text alone, not on its place among the rows. `.seen`: tokens that the rounds have trained on.
     """
-    net = Network(vocabulary.classes, width)
+    stride = stride or rounds
+    net, total = Network(vocabulary.classes, width), 0
     texts = docs.select(F.col(f"`{text_col}`").cast("string").cast("binary"))
     for turn in range(rounds):
         start, pace = net.flat, rate / (1 + turn)
@@ -202,16 +209,14 @@ def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", wid
                 if len(target):
                     waiting.append((around, target))
 
-            at = turn
             for batch in sub_batches(batches, 256):
                 taken = []
                 for t in batch.column(0):
-                    words = (t.as_py() or b"").split()
-                    runs = -(-len(words) // run_length)
-                    for k in range(-at % stride, runs, stride):
+                    text = t.as_py() or b""
+                    words = text.split()
+                    for k in range((turn - zlib.crc32(text)) % stride, -(-len(words) // run_length), stride):
                         part = words[k * run_length : (k + 1) * run_length]
                         taken.append(np.fromiter(map(vocabulary.__getitem__, part), np.int64, len(part)) % vocabulary.classes)
-                    at += runs
                 around, target, _ = _windows(taken, vocabulary.classes)
                 waiting.append((around, target))
                 if sum(len(t) for _, t in waiting) >= batch_size:
@@ -225,10 +230,11 @@ def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", wid
         sums = texts.mapInArrow(run, "at int, value bigint, n bigint").groupBy("at").agg(F.sum(F.col("value").cast("decimal(19,0)") * F.col("n").cast("decimal(19,0)")).alias("value"), F.sum("n").alias("n")).collect()
         if not sums:
             break
-        flat = np.zeros(len(net.flat))
+        flat, total = np.zeros(len(net.flat)), total + sums[0].n
         for r in sums:
             flat[r.at] = float(r.value) / r.n * STEP
         net = Network(vocabulary.classes, width, flat)
+    net.seen = total
     return net
 
 

@@ -429,6 +429,17 @@ def test_gradient():
         assert abs((up - down) / 2e-2 - g[i]) < 3e-3
 
 
+def test_training_rounds_go_over_every_token(spark):
+    from leanrules.llm.masked_lm import trained, vocabulary, word_counts
+
+    texts = [None, "", "one", *(" ".join(f"w{(k * j) % 97}" for j in range(k * 40)) for k in range(1, 12))]
+    docs = odd_docs(spark, list(enumerate(texts))).repartition(3)
+    words = vocabulary(word_counts(docs), 16, 4, 60)
+    assert trained(docs, words).seen == sum(len((t or "").split()) for t in texts)
+    assert trained(docs, words, rounds=2, stride=1).seen == 2 * sum(len((t or "").split()) for t in texts)
+    assert trained(empty_docs(spark), words).seen == 0
+
+
 def test_masked_scores_prefer_order(spark):
     from leanrules.llm.masked_lm import masked_scores
 
