@@ -2,7 +2,7 @@
 
 A small network predicts the class of every token from the two tokens on each side of it: an embedding for each place and class,
 summed, tanh, softmax. A token is a word; the most frequent words are classes of their own, the others share classes by their endings and have a
-probability within their class from corpus counts. A document's score is the sum of the logarithms of all its tokens' conditional probabilities.
+probability within their class from their own count in the corpus: of the most frequent it is sent to every task, all others' are joined from the stored counts. A document's score is the sum of the logarithms of all its tokens' conditional probabilities.
 
 What is gathered covers the corpus: words are counted over all documents; the training rounds together go over every run of tokens of all documents, each round over a share that the text's
 hash and the run's number decide. In a round each task starts from the last round's parameters, and the tasks' parameters are averaged by tokens. They are added up as whole numbers, so order does not matter.
@@ -19,6 +19,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -26,6 +27,7 @@ from .common import stored, sub_batches
 
 SIDES = (-2, -1, 1, 2)
 STEP = 2.0**-24  # of a parameter, where parameters are summed
+JOINED = 1 << 40  # stands for the cost of a word that is not named
 
 
 def signed(word: bytes) -> int:
@@ -55,17 +57,20 @@ def word_counts(docs: DataFrame, text_col: str = "text", flush: int = 300_000) -
 
 
 class Vocabulary(dict):
-    """word -> class + classes * round(-1000 * log p(word | class)). Words that are not named share what is left of their class."""
+    """word -> class + classes * round(-1000 * log p(word | class)), or JOINED in place of the cost of a word that is not named.
 
-    def __init__(self, words: np.ndarray, kinds: np.ndarray, costs: np.ndarray, frequent: int, shared: int, rest: np.ndarray, most: int = 300_000):
+    totals: words of each shared class, and one more. last: (count, word) of the last named, or None if all words are.
+    """
+
+    def __init__(self, words: np.ndarray, kinds: np.ndarray, costs: np.ndarray, frequent: int, shared: int, totals: np.ndarray, last: tuple[int, int] | None, most: int = 300_000):
         super().__init__()
         order = np.argsort(words)
-        self.words, self.packed, self.frequent, self.shared, self.rest, self.most = words[order], (kinds + (frequent + shared) * costs)[order], frequent, shared, rest, most
+        self.words, self.packed, self.frequent, self.shared, self.totals, self.last, self.most = words[order], (kinds + (frequent + shared) * costs)[order], frequent, shared, totals, last, most
         self.classes = frequent + shared
 
     def __reduce__(self):  # without what has been looked up
         kinds = self.packed % self.classes
-        return Vocabulary, (self.words, kinds, (self.packed - kinds) // self.classes, self.frequent, self.shared, self.rest, self.most)
+        return Vocabulary, (self.words, kinds, (self.packed - kinds) // self.classes, self.frequent, self.shared, self.totals, self.last, self.most)
 
     def __missing__(self, word: bytes) -> int:
         if len(self) >= self.most:
@@ -75,14 +80,22 @@ class Vocabulary(dict):
         if at < len(self.words) and self.words[at] == h:
             got = int(self.packed[at])
         else:
-            k = (zlib.crc32(word[-2:]) & 0xFFFF) % self.shared
-            got = self.frequent + k + self.classes * int(self.rest[k])
+            got = self.frequent + (zlib.crc32(word[-2:]) & 0xFFFF) % self.shared + self.classes * JOINED
         self[word] = got
         return got
 
+    def others(self, counts: DataFrame) -> DataFrame:
+        """(word, cost) of all counted words that are not named."""
+        if self.last is None:
+            return counts.limit(0).select("word", F.lit(0).cast("long").alias("cost"))
+        n, word = self.last
+        below = counts.where((F.col("n") < n) | (F.col("n") == n) & (F.col("word") > word))
+        total = F.get(F.array(*map(F.lit, self.totals.tolist())), F.col("ending") % self.shared)
+        return below.select("word", F.round(-1000 * F.log(F.col("n") / total)).cast("long").alias("cost"))
+
 
 def vocabulary(counts: DataFrame, frequent: int, shared: int, named: int) -> Vocabulary:
-    """From counts of all words. The driver gets the `named` most frequent and one row of totals for each shared class."""
+    """From counts of all words. The driver gets the `named` most frequent and the total of each shared class."""
     # only words at or above the count that leaves about `named` of them are sorted and sent
     size = F.floor(F.log2("n") * 8)
     sizes = sorted(counts.groupBy(size.alias("k")).count().collect(), key=lambda r: -r.k)
@@ -95,18 +108,16 @@ def vocabulary(counts: DataFrame, frequent: int, shared: int, named: int) -> Voc
     words = np.array([r.word for r in top], np.int64)
     n = np.array([r.n for r in top], float)
     kinds = np.array([k if k < frequent else frequent + r.ending % shared for k, r in enumerate(top)], np.int64)
-    least, last = (top[-1].n, top[-1].word) if len(top) == named else (-1, 0)
-    below = counts.where((F.col("n") < least) | (F.col("n") == least) & (F.col("word") > last))
-    left = {r.k: r for r in below.groupBy((F.col("ending") % shared).alias("k")).agg(F.sum("n").alias("n"), F.count("*").alias("types")).collect()}
+    all_named = len(top) == sum(r["count"] for r in sizes)
     total = np.ones(frequent + shared)
     np.add.at(total, kinds, n)
-    rest = np.zeros(shared, np.int64)
-    for k in range(shared):
-        mass, types = (left[k].n, left[k].types) if k in left else (0, 0)
-        total[frequent + k] += mass
-        rest[k] = round(-1000 * np.log((mass + 1) / (types + 1) / total[frequent + k]))
+    last = None if all_named else (top[-1].n, top[-1].word)
+    if last:
+        below = counts.where((F.col("n") < last[0]) | (F.col("n") == last[0]) & (F.col("word") > last[1]))
+        for r in below.groupBy((F.col("ending") % shared).alias("k")).agg(F.sum("n").alias("n")).collect():
+            total[frequent + r.k] += r.n
     costs = np.where(kinds < frequent, 0, np.round(-1000 * np.log(np.maximum(n, 1) / total[kinds]))).astype(np.int64)
-    return Vocabulary(words, kinds, costs, frequent, shared, rest)
+    return Vocabulary(words, kinds, costs, frequent, shared, total[frequent:], last)
 
 
 class Network:
@@ -176,12 +187,7 @@ def _windows(kinds: list[np.ndarray], classes: int) -> tuple[np.ndarray, np.ndar
     return np.stack([flat[at + side] for side in SIDES]), flat[at], np.repeat(np.arange(len(kinds)), [len(k) for k in kinds])
 
 
-def _looked_up(vocabulary: Vocabulary, text: bytes | None) -> np.ndarray:
-    words = (text or b"").split()
-    return np.fromiter(map(vocabulary.__getitem__, words), np.int64, len(words))
-
-
-def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", width: int = 24, rounds: int = 3, stride: int | None = None, run_length: int = 64, batch_size: int = 1024, rate: float = 0.01) -> Network:
+def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", width: int = 32, rounds: int = 3, stride: int | None = None, run_length: int = 64, batch_size: int = 1024, rate: float = 0.01) -> Network:
     """Rounds over every stride-th run of run_length tokens of all texts, averaged over the tasks by their tokens.
 
     Every round takes other runs, and stride is the number of rounds unless given, so the rounds together go over all runs once. Which runs a round
@@ -238,25 +244,36 @@ def trained(docs: DataFrame, vocabulary: Vocabulary, text_col: str = "text", wid
     return net
 
 
-def scores(docs: DataFrame, network: Network, vocabulary: Vocabulary, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id_col, n_tokens, log_prob, mean_log_prob) of every whole text."""
+def scores(docs: DataFrame, network: Network, vocabulary: Vocabulary, counts: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id_col, n_tokens, log_prob, mean_log_prob) of every whole text. Words that are not named get their share of their class by a join with the counts."""
     flat, width = network.flat, network.width
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        net = Network(vocabulary.classes, width, flat)
+        net, at = Network(vocabulary.classes, width, flat), TaskContext.get().partitionId() << 40
         for batch in sub_batches(batches, 256):
-            packed = [_looked_up(vocabulary, t.as_py()) for t in batch.column(1)]
+            split = [(t.as_py() or b"").split() for t in batch.column(1)]
+            packed = [np.fromiter(map(vocabulary.__getitem__, words), np.int64, len(words)) for words in split]
             around, target, row = _windows([p % vocabulary.classes for p in packed], vocabulary.classes)
-            within = np.concatenate([np.empty(0, np.int64), *packed]) // vocabulary.classes / -1000
-            total = np.bincount(row, net.log_probs(around, target) + within, minlength=len(packed))
+            cost = np.concatenate([np.empty(0, np.int64), *packed]) // vocabulary.classes
+            known = cost != JOINED
+            total = np.bincount(row, net.log_probs(around, target) - np.where(known, cost, 0) / 1000, minlength=len(packed))
             n = np.array([len(p) for p in packed], np.int64)
-            mean = pa.array(total / np.maximum(n, 1), pa.float64(), mask=n == 0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(total), mean], names=[id_col, "n_tokens", "log_prob", "mean_log_prob"])
+            tails = [[signed(words[k]) for k in np.flatnonzero(p // vocabulary.classes == JOINED)] for words, p in zip(split, packed, strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(at, at + len(n))), batch.column(0), pa.array(n), pa.array(total, pa.float64()), pa.array(tails, pa.list_(pa.int64()))], names=["row", "id", "n", "total", "tail"])
+            at += len(n)
 
-    return docs.select(F.col(f"`{id_col}`").cast("long").alias(id_col), F.col(f"`{text_col}`").cast("string").cast("binary")).mapInArrow(run, f"`{id_col}` bigint, n_tokens bigint, log_prob double, mean_log_prob double")
+    texts = docs.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{text_col}`").cast("string").cast("binary"))
+    found = stored(texts.mapInArrow(run, "row bigint, id bigint, n bigint, total double, tail array<bigint>"), "masked-scores")
+    # a word that was not counted has what its class has left, like a word that occurs once
+    unknown = int(np.round(1000 * np.log(vocabulary.totals.mean())))
+    tails = found.select("row", F.explode("tail").alias("word")).join(vocabulary.others(counts), "word", "left")
+    costs = tails.groupBy("row").agg(F.sum(F.coalesce("cost", F.lit(unknown))).alias("cost"))
+    total = F.col("total") - F.coalesce("cost", F.lit(0)) / 1000
+    return found.drop("tail").join(costs, "row", "left").select(F.col("id").alias(id_col), F.col("n").alias("n_tokens"), total.alias("log_prob"), F.when(F.col("n") > 0, total / F.col("n")).alias("mean_log_prob"))
 
 
-def masked_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", frequent: int = 72, shared: int = 24, named: int = 50_000, **training) -> DataFrame:  # noqa: ANN003
+def masked_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", frequent: int = 96, shared: int = 32, named: int = 50_000, **training) -> DataFrame:  # noqa: ANN003
     """Counts, trains and scores."""
-    words = vocabulary(stored(word_counts(docs, text_col), "words"), frequent, shared, named)
-    return scores(docs, trained(docs, words, text_col, **training), words, id_col, text_col)
+    counts = stored(word_counts(docs, text_col), "words")
+    words = vocabulary(counts, frequent, shared, named)
+    return scores(docs, trained(docs, words, text_col, **training), words, counts, id_col, text_col)

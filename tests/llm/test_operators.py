@@ -440,6 +440,17 @@ def test_training_rounds_go_over_every_token(spark):
     assert trained(empty_docs(spark), words).seen == 0
 
 
+def test_rare_words_keep_their_own_counts(spark):
+    from leanrules.llm.masked_lm import masked_scores
+
+    # of words with one ending, all but two not named: they differ by their own counts only
+    rows = [(1, "the of rare-e the of"), (2, "the of seld-e the of"), (3, "rare-e " * 7), (4, "the of " * 50), (5, ""), (None, "the of seld-e the of")]
+    got = {r.doc_id: r.log_prob for r in masked_scores(odd_docs(spark, rows), frequent=2, shared=1, named=2).collect()}
+    assert got[1] - got[2] == pytest.approx(np.log(8 / 2), abs=0.003) and got[None] == pytest.approx(got[2], abs=1e-5) and got[5] == 0
+    every = {r.doc_id: r.log_prob for r in masked_scores(odd_docs(spark, rows), frequent=2, shared=1, named=50).collect()}
+    assert got == pytest.approx(every, abs=0.01)
+
+
 def test_masked_scores_prefer_order(spark):
     from leanrules.llm.masked_lm import masked_scores
 
