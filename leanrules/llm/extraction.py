@@ -3,10 +3,11 @@
 A page is read into blocks (runs of text between block-level tags), each with a role: `body` inside the page's article, `aside`
 inside menus, headers, footers, sidebars, notices, adverts, forms and comments, `open` elsewhere. The text that is not an article's own is concatenated to a token stream
 for each page, and all suffixes of a host's streams are put in order. Suffixes that agree on their first `span` tokens stand together there; where such a run comes from
-distinct pages, its tokens are covered. A page with an article gives the article's blocks; any other page gives its open blocks but for those that are covered boilerplate, so unique runs stay.
+`least` pages and a `share` of the host's pages, its tokens are covered. A page with an article gives the article's blocks; any other page gives its open blocks but for those that are wholly in covered runs of LONG tokens or more, so all else stays.
 
 The order is only needed as far as `span` tokens, so suffixes are grouped by host and leading tokens: an aggregate with map-side combining, in which a host with a third of all
-pages is no heavier than others. Two pages with the same html are one page here, so copies do not make their text boilerplate; a page most of whose open text is covered is a copy or near copy of another, and keeps its long blocks.
+pages is no heavier than others. Pages are counted by sketches of their text outside menus and the like (least hashes, two of them, either of which must show enough pages): copies and near copies
+have the same sketch but for chance, so they count as one page and do not make their text boilerplate.
 
 Defined results: a null or empty html gives the empty text; null urls share one host; repeated rows each get their text; markup without text gives the empty text.
 """
@@ -26,6 +27,9 @@ from pyspark.sql import functions as F
 from .common import stored, sub_batches
 from .jaccard import mixed
 
+#: Tokens of the shortest covered run for which a block is left out.
+LONG = 10
+
 # Element names of HTML by what they do here.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title noscript template iframe xmp noembed noframes svg math object canvas audio video select".split())
@@ -201,8 +205,14 @@ def _windows(rest: list[str], span: int) -> np.ndarray:
     return mixed(out)
 
 
+def _sketches(blocks: list[tuple[str, int, int, bool]], same: int, span: int) -> tuple[int, int]:
+    """Two least hashes of the text outside menus and the like; `same` stands for a text that is too short."""
+    w = _windows([t for t, _, _, chrome in blocks if not chrome], span)
+    return (int(w.min().view(np.int64)), int(mixed(w ^ np.uint64(0x5851F42D4C957F2D)).min().view(np.int64))) if len(w) else (same, same)
+
+
 def settled(blocks: list[tuple[str, int, int, bool]], covered: list[int] | None, span: int) -> tuple[str, int]:
-    """(main text, covered tokens). covered: places of the stream from which span tokens are found on other pages too."""
+    """(main text, covered tokens). covered: places of the stream from which span tokens are found on enough pages."""
     body, rest = chosen(blocks)
     sizes = [len(t.split()) for t in rest]
     mark = np.zeros(sum(sizes) + span, bool)
@@ -211,41 +221,46 @@ def settled(blocks: list[tuple[str, int, int, bool]], covered: list[int] | None,
     hits = int(mark.sum())
     if body:
         return "\n\n".join(body), hits
-    out, at = [], 0
+    # what short runs cover is no boilerplate
+    edges = np.flatnonzero(np.diff(np.r_[False, mark, False]))
+    for a, z in zip(edges[::2], edges[1::2], strict=True):
+        if z - a < LONG:
+            mark[a:z] = False
     ends = np.cumsum([0, *sizes])
-    open_ = [(t, int(mark[a:z].sum()), z - a) for (t, chrome), a, z in zip(((t, c) for t, _, _, c in blocks), ends, ends[1:], strict=False) if not chrome]
-    copy = sum(c for _, c, _ in open_) > 0.6 * max(1, sum(n for *_, n in open_))
-    for text, c, n in open_:
-        if c < 0.8 * n or copy and n >= 25:
-            out.append(text)
+    out = [text for (text, _, _, chrome), a, z in zip(blocks, ends, ends[1:], strict=False) if not chrome and not (z > a and mark[a:z].all())]
     return "\n\n".join(out), hits
 
 
-def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", span: int = 6, broadcast_rows: int = 1_000_000) -> DataFrame:
-    """(id_col, url_col, text, n_chars, covered_tokens) of every page. broadcast_rows: runs are broadcast only after a count within it."""
+def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", span: int = 6, broadcast_rows: int = 1_000_000, least: int = 3, share: float = 0.25) -> DataFrame:
+    """(id_col, url_col, text, n_chars, covered_tokens) of every page. least, share: how many of a host's pages a run is on, near copies counted once. broadcast_rows: runs are broadcast only after a count within it."""
     host = F.coalesce(F.lower(F.regexp_extract(F.col(f"`{url_col}`"), r"^(?:[A-Za-z][A-Za-z0-9+.-]*:)?//(?:[^/?#@]*@)?([^/?#:]+)", 1)), F.lit(""))
     body = F.coalesce(F.col(f"`{html_col}`").cast("string"), F.lit(""))
     rows = pages.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{url_col}`").alias("url"), body.alias("html"), F.xxhash64(F.coalesce(F.col(f"`{url_col}`").cast("string"), F.lit("")), body).alias("page"), F.xxhash64(host).alias("host"), F.xxhash64(body).alias("same"))
 
     def streamed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        schema = pa.schema([("page", pa.int64()), ("same", pa.int64()), ("lead", pa.int64()), ("at", pa.int32())])
+        schema = pa.schema([("page", pa.int64()), ("host", pa.int64()), ("s0", pa.int64()), ("s1", pa.int64()), ("lead", pa.int64()), ("at", pa.int32())])
         for batch in sub_batches(batches, 256):
-            page, same, lead, at = [], [], [], []
+            page, hosts, s0, s1, lead, at = [], [], [], [], [], []
             for text, p, h, s in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                w = _windows(chosen(page_blocks(text))[1], span)
-                # the host goes into the key, so that one number names a host's leading tokens
-                lead.append(mixed(w ^ np.uint64(h & 0xFFFFFFFFFFFFFFFF)).view(np.int64))
-                page.append(np.full(len(w), p))
-                same.append(np.full(len(w), s))
-                at.append(np.arange(len(w), dtype=np.int32))
-            columns = [np.concatenate([np.empty(0, t), *x]).astype(t) for x, t in ((page, np.int64), (same, np.int64), (lead, np.int64), (at, np.int32))]
+                blocks = page_blocks(text)
+                # the host goes into the key, so that one number names a host's leading tokens; place -1 stands for the page itself
+                w = mixed(_windows(chosen(blocks)[1], span) ^ np.uint64(h & 0xFFFFFFFFFFFFFFFF)).view(np.int64)
+                lead.append(np.r_[h, w])
+                at.append(np.arange(-1, len(w), dtype=np.int32))
+                for column, value in zip((page, hosts, s0, s1), (p, h, *_sketches(blocks, s, span)), strict=True):
+                    column.append(np.full(len(w) + 1, value))
+            columns = [np.concatenate([np.empty(0, t.to_pandas_dtype()), *x]).astype(t.to_pandas_dtype()) for x, t in zip((page, hosts, s0, s1, lead, at), schema.types, strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], schema=schema)
 
-    suffixes = rows.select("html", "page", "host", "same").mapInArrow(streamed, "page bigint, same bigint, lead bigint, at int")
-    runs = suffixes.groupBy("lead").agg(F.min("same").alias("lo"), F.max("same").alias("hi")).where("lo <> hi").select("lead")
+    suffixes = rows.select("html", "page", "host", "same").mapInArrow(streamed, "page bigint, host bigint, s0 bigint, s1 bigint, lead bigint, at int")
+    counted = suffixes.groupBy("host", (F.col("at") < 0).alias("all"), "lead").agg(F.count_distinct("s0").alias("n0"), F.count_distinct("s1").alias("n1"))
+    counted = stored(counted.where(F.col("all") | (F.least("n0", "n1") >= least)), "page-counts")
+    of_host = counted.where("all").select("host", F.col("n0").alias("h0"), F.col("n1").alias("h1"))
+    of_host = F.broadcast(of_host) if of_host.count() <= broadcast_rows else of_host
+    runs = counted.where(~F.col("all")).join(of_host, "host").where((F.col("n0") >= share * F.col("h0")) & (F.col("n1") >= share * F.col("h1"))).select("lead")
     runs = stored(runs, "page-runs")
     runs = F.broadcast(runs) if runs.count() <= broadcast_rows else runs
-    covered = suffixes.join(runs, "lead", "left_semi").groupBy(F.col("page").alias("of")).agg(F.collect_set("at").alias("covered"))
+    covered = suffixes.where("at >= 0").join(runs, "lead", "left_semi").groupBy(F.col("page").alias("of")).agg(F.collect_set("at").alias("covered"))
 
     def extracted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in sub_batches(batches, 256):

@@ -410,6 +410,26 @@ def test_boilerplate_is_found_by_repetition(spark):
     assert main_texts(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def test_pages_of_like_text_keep_it(spark):
+    from leanrules.llm.extraction import main_texts
+
+    rnd = random.Random(9)
+    word = lambda: "".join(rnd.choice("abcdefghij") for _ in range(6))
+    text = [" ".join(word() for _ in range(n)) for n in (7, 12, 60, 15)]
+    junk = "read our latest offers today and save on every single order you place"
+    body = "".join(f"<p>{t}</p>" for t in text)
+    other = [" ".join(word() for _ in range(60)) for _ in range(8)]
+    # two pages of one text with other menus, and a host of eight pages of their own
+    rows = [(k, f"https://h.example/{k}", f"<body><nav>menu {k} {word()}</nav><div>{junk}</div>{body}</body>") for k in (0, 1)]
+    rows += [(10 + k, f"https://h.example/{k + 9}", f"<body><div>{junk}</div><p>{t}</p></body>") for k, t in enumerate(other)]
+    # a phrase that two of many pages share is no boilerplate
+    rows += [(20 + k, f"https://h.example/{k + 20}", f"<body><div>{junk}</div><p>{' '.join(word() for _ in range(40))}</p><p>as has been said here many times before</p></body>") for k in (0, 1)]
+    by = {r.page_id: r.text for r in main_texts(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert by[0] == by[1] == "\n\n".join(text)
+    assert [by[10 + k] for k in range(8)] == other
+    assert by[20].endswith("\n\nas has been said here many times before") and junk not in by[20]
+
+
 # --- 10: masked LM --------------------------------------------------------------------------------------------------
 
 
