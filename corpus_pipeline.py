@@ -7,7 +7,7 @@ the mix repeats a document as a row for each time that it is taken.
 from __future__ import annotations
 
 from leanrules import _tokenizer_assets
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from leanrules.llm.bpe import encode_documents
@@ -26,17 +26,24 @@ MOST_BROADCAST = 1_000_000
 
 
 def _counted(ids: DataFrame) -> DataFrame:
-    """A table of ids, marked for broadcast if it is small enough. Texts then stay where they are."""
+    """A table of ids or row names, marked for broadcast if it is small enough. Texts then stay where they are."""
     ids = stored(ids, "ids")
     return F.broadcast(ids) if ids.count() <= MOST_BROADCAST else ids
 
 
+def _row(docs: DataFrame) -> Column:
+    """A number that names a row by all that it holds: rows that share it are equal, but for chance (64 bits). Ids may be null or stand on several rows."""
+    columns = [F.col(f"`{c}`") for c in docs.columns]
+    return F.xxhash64(*columns, *(c.isNull() for c in columns))
+
+
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops what the positive-unlabelled classifier rejects."""
-    (own,) = spare(docs, "scored_id")
-    scores = quality_scores(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), least=LEAST_QUALITY)
-    rejected = _counted(scores.where("predicted = 0").select(F.col("doc_id").alias(own)).distinct())
-    return docs.join(rejected, F.col("doc_id").eqNullSafe(F.col(own)), "left_anti")
+    row, own = spare(docs, "row", "scored_row")
+    named = docs.withColumn(row, _row(docs))
+    scores = quality_scores(named, spark.read.parquet(f"{sf_dir}/labels.parquet"), least=LEAST_QUALITY, row_col=row)
+    rejected = _counted(scores.where("predicted = 0").select(F.col(row).alias(own)).distinct())
+    return named.join(rejected, F.col(row) == F.col(own), "left_anti").drop(row)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -65,10 +72,18 @@ def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each source near its target: a document comes as many times as the mix takes it."""
-    own, times = spare(docs, "mixed_id", "times")
-    taken = mix_single_sources(docs).where("taken > 0").groupBy(F.col("doc_id").alias(own)).agg(F.max((F.col("taken") / F.col("size")).cast("int")).alias(times))
-    taken = _counted(taken)
-    return docs.join(taken, F.col("doc_id").eqNullSafe(F.col(own))).withColumn(times, F.explode(F.sequence(F.lit(1), F.col(times)))).drop(own, times)
+    row, own, times, rows = spare(docs, "row", "mixed_row", "times", "rows")
+    named = docs.withColumn(row, _row(docs))
+    n = F.when(F.col("size") > 0, F.col("taken") / F.col("size")).otherwise(0).cast("int")
+    taken = mix_single_sources(named, keep=[row]).select(F.col(row).alias(own), n.alias("n")).groupBy(own).agg(F.sum("n").cast("int").alias(times), F.count("*").alias(rows))
+    taken = _counted(taken.where(F.col(times) > 0))
+    repeat = lambda df: df.withColumn(times, F.explode(F.sequence(F.lit(1), F.col(times)))).select(docs.columns)
+    once = repeat(named.join(taken.where(F.col(rows) == 1), F.col(row) == F.col(own)))
+    again = taken.where(F.col(rows) > 1)
+    if again.isEmpty():
+        return once
+    # of equal rows one stands for all, as many times as the mix takes them together
+    return once.unionByName(repeat(named.join(again, F.col(row) == F.col(own)).dropDuplicates([row])))
 
 
 def coded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

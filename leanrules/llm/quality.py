@@ -113,27 +113,27 @@ def fit_pu(positive: np.ndarray, unlabelled: np.ndarray, steps: int = 1500, deca
     return Model(mean, scale, w, b, prior)
 
 
-def text_features(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(id, x): one pass over whole texts."""
-    schema = pa.schema([("id", pa.int64()), ("x", pa.list_(pa.float32()))])
+def text_features(docs: DataFrame, id_col: str, text_col: str, row: Column) -> DataFrame:
+    """(id, row, x): one pass over whole texts."""
+    schema = pa.schema([("id", pa.int64()), ("row", pa.int64()), ("x", pa.list_(pa.float32()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in sub_batches(batches):
             x = np.array([features(t.as_py() or b"") for t in batch.column(1)], np.float32).reshape(-1)
             ends = np.arange(batch.num_rows + 1, dtype=np.int32) * len(FEATURES)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(ends), pa.array(x))], schema=schema)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.ListArray.from_arrays(pa.array(ends), pa.array(x))], schema=schema)
 
-    return docs.select(F.col(f"`{id_col}`").cast("long"), F.col(f"`{text_col}`").cast("string").cast("binary")).mapInArrow(run, "id bigint, x array<float>")
+    return docs.select(F.col(f"`{id_col}`").cast("long"), F.col(f"`{text_col}`").cast("string").cast("binary"), row.cast("long").alias("row")).mapInArrow(run, "id bigint, row bigint, x array<float>")
 
 
 def quality_scores(
-    docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", least: float = 0.7, most_positive: int = 8_000, most_unlabelled: int = 16_000, folds: int = 4, held: int = 2, steps: int = 1000, seed: int = 5
+    docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", least: float = 0.7, most_positive: int = 8_000, most_unlabelled: int = 16_000, folds: int = 4, held: int = 2, steps: int = 1000, seed: int = 5, row_col: str | None = None
 ) -> DataFrame:
-    """(id_col, held_out, score, predicted) of every row; `predicted` is score >= least.
+    """(id_col, held_out, score, predicted) of every row, and row_col, a number that names the row, if given; `predicted` is score >= least.
 
     Only rows outside the held-out fold (crc32 of the id as text, modulo folds) are learnt from: those labelled 1 are the positives, those that `labels` does not name are the unlabelled.
     """
-    x = stored(text_features(docs, id_col, text_col), "quality-features")
+    x = stored(text_features(docs, id_col, text_col, F.lit(0) if row_col is None else F.col(f"`{row_col}`")), "quality-features")
     fold = F.pmod(F.crc32(F.coalesce(F.col("id").cast("string"), F.lit("")).cast("binary")), F.lit(folds))
     named = labels.select(F.col(f"`{id_col}`").cast("long").alias("of"), F.col(f"`{label_col}`").cast("int").alias("y")).groupBy("of").agg(F.max("y").alias("y"), F.count("*").alias("named"))
     learnt = x.where(fold != held).join(named, x.id == named.of, "left")
@@ -151,9 +151,9 @@ def quality_scores(
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = batch.column(1).flatten().to_numpy(zero_copy_only=False).reshape(-1, len(FEATURES)).astype(float)
+            rows = batch.column(2).flatten().to_numpy(zero_copy_only=False).reshape(-1, len(FEATURES)).astype(float)
             score = model.score(rows) if model else np.full(len(rows), 0.5)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(score)], names=["id", "score"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(score)], names=["id", "row", "score"])
 
-    scored = x.mapInArrow(run, "id bigint, score double")
-    return scored.select(F.col("id").alias(id_col), (fold == held).alias("held_out"), "score", (F.col("score") >= least).cast("int").alias("predicted"))
+    scored = x.mapInArrow(run, "id bigint, row bigint, score double")
+    return scored.select(F.col("id").alias(id_col), (fold == held).alias("held_out"), "score", (F.col("score") >= least).cast("int").alias("predicted"), *([] if row_col is None else [F.col("row").alias(row_col)]))

@@ -531,6 +531,33 @@ def test_pipeline_stages(spark, tmp_path):
         assert stage(spark, empty_docs(spark), str(tmp_path)).count() == 0, name
 
 
+def test_pipeline_decides_by_rows(spark, tmp_path):
+    pipeline = pytest.importorskip("corpus_pipeline")
+    rnd = random.Random(11)
+    words = ["the", "house", "river", "stone", "walks", "slowly", "green", "into", "and", "over", "of", "under"]
+    make = lambda good: (lambda w: " ".join(w).capitalize() + "." if good else " ".join(x.upper() + "!!" for x in w))([rnd.choice(words) for _ in range(40)])
+    rows = [(i, make(i % 5 != 0)) for i in range(400)]
+    # null ids, and one id on several rows: clean and rejected texts
+    rows += [(None, make(k % 2)) for k in range(40)] + [(1000, make(k % 2)) for k in range(40)]
+    docs = odd_docs(spark, rows)
+    spark.createDataFrame([(i, int(i % 5 != 0), 0) for i in range(400) if i % 2], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    kept = [(r.doc_id, r.text) for r in pipeline.quality(spark, docs, str(tmp_path)).select("doc_id", "text").collect()]
+    for i in (None, 1000):
+        texts = [t for j, t in kept if j == i]
+        assert sum("!!" not in t for t in texts) >= 16 and sum("!!" in t for t in texts) <= 2
+
+    # a source takes no more than its target, though its rows share an id
+    from leanrules.llm.mixing import mix_single_sources
+
+    rows = [(None, make(True)) for _ in range(60)] + [(i, make(True)) for i in (1, 2, 2, 4, 5) for _ in range(12)] + [(4, "one same row")] * 5
+    docs = odd_docs(spark, rows)
+    want = {r.size_of: r.taken for r in mix_single_sources(docs, keep=["source"]).groupBy(F.col("source").alias("size_of")).agg(F.sum("taken").alias("taken")).collect()}
+    got = {}
+    for r in pipeline.mixed(spark, docs, str(tmp_path)).select("source", "text").collect():
+        got[r.source] = got.get(r.source, 0) + len(r.text.split())
+    assert got == {k: v for k, v in want.items() if v}
+
+
 # --- queries --------------------------------------------------------------------------------------------------------
 
 
