@@ -47,18 +47,23 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps, of documents that links of five-word shingles at a similarity of 0.8 connect, the one with the smallest id."""
-    (own,) = spare(docs, "joined_id")
-    groups = jaccard_components(docs, n=5, num=80, den=100)
-    groups = stored(groups, "near-duplicate-groups")
-    extra = _counted(groups.where("doc_id <> component_id").select(F.col("doc_id").alias(own)).distinct())
-    kept = docs.join(extra, docs["doc_id"] == extra[own], "left_anti")
-    again = groups.where("n_shingles > 0 and doc_id is not null").groupBy(F.col("doc_id").alias(own)).count().where("count > 1").select(own)
+    """Keeps one row of those that links of five-word shingles at a similarity of 0.8 connect: the one with the smallest id, null last; of one id the one with the least row name; of equal rows any."""
+    row, own, part = spare(docs, "row", "joined_row", "part")
+    named = docs.withColumn(row, _row(docs))
+    groups = jaccard_components(named, id_col=row, n=5, num=80, den=100)
+    groups = stored(groups.select(F.col(row).alias(own), "n_shingles", F.col("component_id").alias(part)).where("n_shingles > 0"), "near-duplicate-groups")
+    linked = groups.where(F.col(own) != F.col(part)).select(own, part).distinct()
+    linked = stored(linked.unionByName(linked.select(F.col(part).alias(own), part).distinct()), "near-duplicate-rows")
+    ids = stored(named.select(row, "doc_id"), "row-ids")
+    first = ids.join(linked, F.col(row) == F.col(own)).groupBy(part).agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", own)).alias("least")).select(F.col(f"least.{own}").alias(own))
+    extra = _counted(linked.select(own).join(first, own, "left_anti"))
+    kept = named.join(extra, F.col(row) == F.col(own), "left_anti")
+    again = _counted(groups.groupBy(own).count().where("count > 1").select(own))
     if again.isEmpty():
-        return kept
-    # rows that repeat an id: one of them stays
-    once = kept.join(again, kept["doc_id"] == again[own], "left_semi").dropDuplicates(["doc_id"])
-    return kept.join(again, kept["doc_id"] == again[own], "left_anti").unionByName(once)
+        return kept.drop(row)
+    # of rows that are equal one stays
+    once = kept.join(again, F.col(row) == F.col(own), "left_semi").dropDuplicates([row])
+    return kept.join(again, F.col(row) == F.col(own), "left_anti").unionByName(once).drop(row)
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -558,6 +558,19 @@ def test_pipeline_decides_by_rows(spark, tmp_path):
     assert got == {k: v for k, v in want.items() if v}
 
 
+def test_near_duplicates_keep_one_row_of_each_group(spark, tmp_path):
+    pipeline = pytest.importorskip("corpus_pipeline")
+    rnd = random.Random(12)
+    a, b, c, d, e = (" ".join("".join(rnd.choice("abcdefgh") for _ in range(5)) for _ in range(40)) for _ in range(5))
+    # one id on texts of different groups; copies without ids; an id that is linked to a smaller one and stands for another group
+    rows = [(7, a), (7, b), (3, a), (7, c), (None, d), (None, d), (None, d + " more"), (None, c), (9, e), (9, e), (9, None), (9, None), (None, "")]
+    got = pipeline.near_duplicates(spark, odd_docs(spark, rows), str(tmp_path))
+    got = [(r.doc_id, r.text) for r in got.collect()]
+    texts = [(i, t) for i, t in got if i is not None and t]
+    assert sorted(texts) == sorted([(3, a), (7, b), (7, c), (9, e)])
+    assert len([1 for i, t in got if i is None and t]) == 1 and got.count((9, None)) == 2 and got.count((None, "")) == 1
+
+
 # --- queries --------------------------------------------------------------------------------------------------------
 
 
