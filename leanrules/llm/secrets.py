@@ -1,17 +1,22 @@
 """Secret scans with DataFrame functions only.
 
 Three base patterns give spans; candidate strings beside them (long runs of token characters) get a
-sliding-window Shannon entropy for their character class, hexadecimal or base64. The window's sum of
-c*log2(c) over its character counts changes by two terms a step, so a step costs the alphabet's size and no window is counted anew. An allow list
+sliding-window Shannon entropy for their character class, hexadecimal or base64. The counts of a window are packed, five bits each, into a few numbers:
+a step adds one unit for the character that comes, takes one for that which goes, and changes the window's sum of c*log2(c) by two terms. An allow list
 of shapes (no digit, no letter, few case or digit changes, UUIDs, dates) suppresses what is long but harmless.
 
-Defined results: a null text counts as empty; repeated rows are scanned each on its own; further columns pass through
-`scan_secrets` untouched unless they bear the name of its result.
+Running sums and maxima over a text's matches take log2(matches) rounds over the array instead of an array that grows with every match, and no pattern
+repeats a group, so a text of a million characters, or with a hundred thousand matches, takes seconds and no deep stack.
+
+Defined results: a null text counts as empty and has no spans, nor has an empty one; a very long text is scanned whole, by the same steps; of matches that
+start at one place (ties) the kinds come as listed; repeated rows are scanned each on its own; an empty table gives no rows; further columns pass through
+`scan_secrets` untouched unless they bear the name of its result (base_col, spans_col), which then replaces them.
 """
 
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -38,23 +43,40 @@ ALLOWED = (
     r"^[A-Za-z_/=+-]*[0-9]{1,4}[=_/-]*$",  # a name with a number behind it
     r"^[=_/+-]*[0-9]{1,4}[A-Za-z_/=+-]*$",  # or before it
     r"(^|[/_=-])[0-9]{4}-[0-9]{2}-[0-9]{2}([/_=T-]|$)",  # a path or name with a date
-    r"^([A-Za-z]+|[0-9]+)([/_=+-]+([A-Za-z]+|[0-9]+))+[/_=+-]*$",  # words and numbers between separators
 )
+#: Words and numbers between separators hold no letter beside a digit.
+MIXED = r"[A-Za-z][0-9]|[0-9][A-Za-z]"
+SPANS = "array<struct<kind:string,start:bigint,end:bigint,found:string>>"
+BITS, EACH = 5, 12  # of a count; counts in a packed number
+FAR = 1 << 62
+
+
+def _let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """body of value, which is computed once however often body names it."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
+def running(values: Column, combine: Callable[[Column, Column], Column], zero: int) -> Column:
+    """combine over each element and all before it, by doubling the reach: log2(size) rounds over the array."""
+    reaches = F.array(*[F.lit(1 << k) for k in range(31)])
 
+    def doubled(acc: Column, reach: Column) -> Column:
+        before = F.concat(F.array_repeat(F.lit(zero).cast("bigint"), reach), F.slice(acc, F.lit(1), F.size(acc) - reach))
+        return F.when(reach < F.size(acc), F.zip_with(acc, before, combine)).otherwise(acc)
 
-def _spans(text: Column, pattern: str, kind: Column, keep: Column | None = None) -> Column:
+    return F.aggregate(reaches, values, doubled)
+
+
+def _spans(text: Column, pattern: str, kind: Column) -> Column:
     """(kind, start, end, text) of each leftmost non-overlapping match: positions are the lengths of what lies between and of the matches."""
     found, between = F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), F.split(text, pattern, -1)
-    empty = F.array().cast("array<struct<kind:string,start:bigint,end:bigint,found:string>>")
-    start = F.struct(F.lit(0).cast("bigint").alias("at"), empty.alias("spans"))
 
-    def step(acc: Column, pair: Column) -> Column:
-        begin = acc["at"] + F.length(pair["between"])
-        end = begin + F.length(pair["found"])
-        return F.struct(end.cast("bigint").alias("at"), F.concat(acc["spans"], F.array(F.struct(kind.alias("kind"), begin.cast("bigint").alias("start"), end.cast("bigint").alias("end"), pair["found"].alias("found")))).alias("spans"))
+    def placed(found: Column) -> Column:
+        sizes = F.zip_with(found, F.slice(between, F.lit(1), F.size(found)), lambda f, b: (F.length(f) + F.length(b)).cast("bigint"))
+        ends = running(sizes, lambda x, y: x + y, 0)
+        return F.zip_with(ends, found, lambda end, f: F.struct(kind.alias("kind"), (end - F.length(f)).alias("start"), end.alias("end"), f.alias("found")))
 
-    pairs = F.arrays_zip(F.slice(between, F.lit(1), F.size(found)).alias("between"), found.alias("found"))
-    return F.aggregate(pairs, start, step, lambda acc: acc["spans"])
+    return _let(found, placed)
 
 
 def _base(text: Column, kind: str, pattern: str, group: int, least: int) -> Column:
@@ -64,39 +86,59 @@ def _base(text: Column, kind: str, pattern: str, group: int, least: int) -> Colu
         spans = F.transform(F.filter(F.arrays_zip(spans.alias("span"), sizes.alias("size")), lambda x: x["size"] >= least), lambda x: x["span"])
     else:
         spans = F.filter(spans, lambda x: F.length(x["found"]) >= least)
-    return F.when(text.rlike(GATES[kind]), spans).otherwise(F.array().cast("array<struct<kind:string,start:bigint,end:bigint,found:string>>"))
+    return F.when(text.rlike(GATES[kind]), spans).otherwise(F.array().cast(SPANS))
 
 
 def peak_entropy(s: Column, alphabet: str, window: int = WINDOW) -> Column:
-    """Largest Shannon entropy, in bits, of a window that slides over s; s has at least one window."""
+    """Largest Shannon entropy, in bits, of a window that slides over s; s has at least one window, of less than 32 characters."""
     part = F.array(*[F.lit(c * math.log2(c) if c else 0.0) for c in range(window + 1)])
-    code = lambda at: F.instr(F.lit(alphabet), F.substring(s, at, F.lit(1)))
-    zero = F.struct(F.array_repeat(F.lit(0), len(alphabet)).alias("counts"), F.lit(0.0).alias("sum"), F.lit(1e9).alias("least"))
-
-    def step(acc: Column, at: Column) -> Column:
-        come, gone = code(at), F.when(at > window, code(at - window)).otherwise(F.lit(0))
-        counts = acc["counts"]
-        was_in = F.element_at(counts, come)
-        # the character that goes leaves first, unless it is the one that comes
-        was_out = F.when(gone > 0, F.element_at(counts, F.greatest(gone, F.lit(1))))
-        change = F.when(come == gone, F.lit(0.0)).otherwise(F.get(part, was_in + 1) - F.get(part, was_in) + F.coalesce(F.get(part, was_out - 1) - F.get(part, was_out), F.lit(0.0)))
-        total = acc["sum"] + change
-        return F.struct(
-            F.when(come == gone, counts).otherwise(F.transform(counts, lambda v, i: v + (i + 1 == come).cast("int") - (i + 1 == gone).cast("int"))).alias("counts"),
-            total.alias("sum"),
-            F.when(at >= window, F.least(acc["least"], total)).otherwise(acc["least"]).alias("least"),
-        )
-
-    return F.aggregate(F.sequence(F.lit(1), F.length(s)), zero, step, lambda acc: F.lit(math.log2(window)) - acc["least"] / window)
+    one, none = F.lit(1).cast("bigint"), F.lit(0).cast("bigint")
+    zero = F.struct(F.array_repeat(none, -(-len(alphabet) // EACH)).alias("packed"), F.lit(0.0).alias("sum"), F.lit(1e9).alias("least"))
+
+    def coded(c: Column) -> Column:  # which packed number counts the character, how far its count is shifted there, and the count's unit
+        at = F.instr(F.lit(alphabet), c) - 1
+        shift = at % EACH * BITS
+        return F.struct(((at - at % EACH) / EACH).cast("int").alias("word"), shift.alias("shift"), F.call_function("shiftleft", one, shift).alias("unit"))
+
+    def slid(codes: Column) -> Column:
+        def step(acc: Column, at: Column) -> Column:
+            come, gone = F.get(codes, at), F.get(codes, at - window)  # null before the first window is full
+            count = lambda x: F.call_function("shiftright", F.get(acc["packed"], x["word"]), x["shift"]).bitwiseAND(F.lit(31).cast("bigint")).cast("int")
+            same = F.coalesce((come["word"] == gone["word"]) & (come["shift"] == gone["shift"]), F.lit(False))
+            more = F.get(part, count(come) + 1) - F.get(part, count(come))
+            less = F.coalesce(F.get(part, count(gone) - 1) - F.get(part, count(gone)), F.lit(0.0))
+            total = acc["sum"] + F.when(same, 0.0).otherwise(more + less)
+            units = lambda x, i: F.when(i == x["word"], x["unit"]).otherwise(none)
+            return F.struct(
+                F.transform(acc["packed"], lambda v, i: v + units(come, i) - units(gone, i)).alias("packed"),
+                total.alias("sum"),
+                F.when(at >= window - 1, F.least(acc["least"], total)).otherwise(acc["least"]).alias("least"),
+            )
+
+        return F.aggregate(F.sequence(F.lit(0), F.size(codes) - 1), zero, step, lambda acc: F.lit(math.log2(window)) - acc["least"] / window)
+
+    return _let(F.transform(F.split(s, ""), coded), slid)
+
+
+def _apart(found: Column, base: Column) -> Column:
+    """Candidates that no base span touches: both by start, with the furthest base end so far and the next base start."""
+    mark = lambda spans, rank: F.transform(spans, lambda x: F.struct(x["start"].alias("start"), F.lit(rank).alias("rank"), x["end"].alias("end"), x["found"].alias("found")))
+
+    def swept(spans: Column) -> Column:
+        behind = running(F.transform(spans, lambda x: F.when(x["rank"] == 0, x["end"]).otherwise(F.lit(0).cast("bigint"))), lambda x, y: F.greatest(x, y), 0)
+        ahead = F.reverse(running(F.reverse(F.transform(spans, lambda x: F.when(x["rank"] == 0, x["start"]).otherwise(F.lit(FAR)))), lambda x, y: F.least(x, y), FAR))
+        open_ = F.zip_with(F.zip_with(behind, ahead, lambda x, y: F.struct(x.alias("behind"), y.alias("ahead"))), spans, lambda e, x: F.when((x["rank"] == 1) & (e["behind"] <= x["start"]) & (e["ahead"] >= x["end"]), x))
+        return F.filter(open_, lambda x: x.isNotNull())
+
+    return _let(F.array_sort(F.concat(mark(base, 0), mark(found, 1))), swept)
 
 
 def _entropy_spans(text: Column, base: Column) -> Column:
     """Candidates that no base span touches and no allowed shape fits, whose windows reach their class's bits."""
-    none = F.array().cast("array<struct<kind:string,start:bigint,end:bigint,found:string>>")
 
     def suspicious(x: Column) -> Column:
         s = x["found"]
-        ok = ~F.exists(base, lambda b: (b["start"] < x["end"]) & (x["start"] < b["end"]))
+        ok = s.rlike(MIXED)
         for shape in ALLOWED:
             ok = ok & ~s.rlike(shape)
         bits = F.when(s.rlike(r"^[0-9a-fA-F]+$"), peak_entropy(F.lower(s), ALPHABETS["hex"]) - LEAST_BITS["hex"]).otherwise(peak_entropy(s, ALPHABETS["base64"]) - LEAST_BITS["base64"])
@@ -105,8 +147,8 @@ def _entropy_spans(text: Column, base: Column) -> Column:
     def named(x: Column) -> Column:
         return F.struct(F.when(x["found"].rlike(r"^[0-9a-fA-F]+$"), "entropy_hex").otherwise("entropy_base64").alias("kind"), x["start"], x["end"], x["found"])
 
-    found = F.filter(_spans(text, CANDIDATE, F.lit("entropy")), suspicious)
-    return F.when(text.rlike(CANDIDATE_GATE), F.transform(found, named)).otherwise(none)
+    found = F.filter(_apart(_spans(text, CANDIDATE, F.lit("entropy")), base), suspicious)
+    return F.when(text.rlike(CANDIDATE_GATE), F.transform(found, named)).otherwise(F.array().cast(SPANS))
 
 
 def _ordered(spans: Column) -> Column:
@@ -129,13 +171,21 @@ def joined(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda x: F.concat_ws(":", x["kind"], x["start"].cast("string"), x["end"].cast("string"))), ",")
 
 
-def redacted(text: Column, spans: Column, mark: str = "[SECRET]") -> Column:
-    """text with each run of overlapping spans replaced by mark."""
-    zero = F.struct(F.lit(0).cast("bigint").alias("at"), F.lit("").alias("out"))
+def redacted(text: Column, spans: Column, mark: str = "[SECRET]", page: int = 1024) -> Column:
+    """text with each run of overlapping spans replaced by mark; spans by start. The text is cut into pages once, so that a gap is taken from its own pages."""
+    begins = lambda x: x["start"]
+
+    def cut(pages: Column) -> Column:
+        def between(begin: Column, end: Column) -> Column:
+            first = (begin - begin % page) / page
+            some = F.array_join(F.slice(pages, first.cast("int") + 1, ((end - end % page) / page - first).cast("int") + 1), "")
+            return F.substring(some, (begin % page).cast("int") + 1, (end - begin).cast("int"))
+
+        def swept(reach: Column) -> Column:
+            before = F.concat(F.array(F.lit(0).cast("bigint")), reach)
+            gap = lambda begin, x: F.when(x.isNull(), between(begin, F.length(text).cast("bigint"))).when(x >= begin, F.concat(between(begin, x), F.lit(mark))).otherwise("")
+            return F.array_join(F.zip_with(before, F.transform(spans, begins), gap), "")
 
-    def step(acc: Column, x: Column) -> Column:
-        over = x["start"] < acc["at"]
-        gap = F.substring(text, (acc["at"] + 1).cast("int"), (x["start"] - acc["at"]).cast("int"))
-        return F.struct(F.greatest(acc["at"], x["end"]).alias("at"), F.when(over, acc["out"]).otherwise(F.concat(acc["out"], gap, F.lit(mark))).alias("out"))
+        return _let(running(F.transform(spans, lambda x: x["end"]), lambda x, y: F.greatest(x, y), 0), swept)
 
-    return F.when(F.size(spans) == 0, text).otherwise(F.aggregate(spans, zero, step, lambda acc: F.concat(acc["out"], F.substring(text, (acc["at"] + 1).cast("int"), F.length(text)))))
+    return F.when(F.size(spans) == 0, text).otherwise(_let(F.regexp_extract_all(text, F.lit(f"(?s).{{1,{page}}}"), F.lit(0)), cut))

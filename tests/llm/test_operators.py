@@ -122,6 +122,42 @@ def test_peak_entropy_is_the_best_window(spark):
         assert abs(want - r.e) < 1e-9
 
 
+def test_secrets_of_hostile_long_texts(spark):
+    import time
+
+    from leanrules.llm.secrets import joined, redacted, scan_secrets
+
+    rnd = random.Random(6)
+    base64 = "".join(rnd.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/") for _ in range(1_000_000))
+    texts = ["a_1_" * 250_000, base64, "token=Zx8Qp2Lm9Vt4Rk7Wn3Yb6 " * 100_000, "key Zx8Qp2Lm9Vt4Rk7Wn3Yb6 " * 40_000, "0123456789abcdef" * 60_000, "secret" + " " * 1_000_000, "AKIA" * 250_000, "é" * 1_000_000]
+    began = time.time()
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(8)
+    got = {r.doc_id: r for r in scan_secrets(docs).select("doc_id", joined(F.col("base_spans")).alias("b"), joined(F.col("spans")).alias("s"), redacted(F.col("text"), F.col("spans")).alias("r")).collect()}
+    assert time.time() - began < 120
+    for i, t in enumerate(texts):
+        assert got[i].b == base_spans(t)
+    assert got[0].s == "" and got[1].s == "entropy_base64:0:1000000" and got[2].s == got[2].b
+    assert got[2].r == "[SECRET] " * 100_000 and got[3].r == "key [SECRET] " * 40_000 and got[4].r == "[SECRET]" and got[5].r == texts[5]
+
+
+def test_redaction_merges_overlaps(spark):
+    from leanrules.llm.secrets import redacted
+
+    rnd = random.Random(7)
+    rows = []
+    for i in range(300):
+        t = "".join(rnd.choice("ab é中\U0001f600\n") for _ in range(rnd.randint(0, 60)))
+        spans = sorted((a, rnd.randint(a + 1, len(t))) for a in (rnd.randrange(len(t)) for _ in range(rnd.randint(0, 5) if t else 0)))
+        want, at = "", 0
+        for a, b in spans:
+            if a >= at:
+                want += t[at:a] + "[SECRET]"
+            at = max(at, b)
+        rows.append((i, t, spans, want + t[at:]))
+    got = spark.createDataFrame(rows, "i int, t string, spans array<struct<start:bigint,end:bigint>>, want string").select("want", redacted(F.col("t"), F.col("spans"), page=4).alias("got")).collect()
+    assert all(r.want == r.got for r in got)
+
+
 def test_secrets_edges(spark):
     from leanrules.llm.secrets import scan_secrets
 
