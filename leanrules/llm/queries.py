@@ -55,7 +55,7 @@ def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     from .bpe import encode_documents
 
-    return encode_documents(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+    return encode_documents(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, spaces_lead=True)
 
 
 def op8_one_bit_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:

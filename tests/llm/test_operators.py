@@ -42,9 +42,9 @@ def tiktoken_coder():
 def coder():
     from leanrules import _tokenizer_assets as P
 
-    from leanrules.llm.bpe import coder
+    from leanrules.llm.bpe import coder, read_ranks
 
-    return coder(P.path("byte_bpe_50k.tiktoken"), P.PATTERN)
+    return coder(read_ranks(P.path("byte_bpe_50k.tiktoken")), P.PATTERN, True)
 
 
 def test_bpe_equals_the_reference_coder(tiktoken_coder):
@@ -65,6 +65,34 @@ def test_a_chunk_is_not_taken_for_a_whole_text(tiktoken_coder):
         assert np.frombuffer(c.packed(t), "<u4").tolist() == tiktoken_coder.encode_ordinary(t)
 
 
+def test_bpe_of_hostile_long_texts(tiktoken_coder):
+    import time
+
+    c, rnd = coder(), random.Random(3)
+    texts = ["ab" * 50_000, "".join(rnd.choice("abc") for _ in range(100_000)), "".join(rnd.choice("aé中\U0001f600") for _ in range(50_000)), " " * 100_000 + "x", "x " * 100_000, "0" * 100_000, "\n" * 50_000 + " " * 50_000]
+    began = time.time()
+    for t in texts:
+        assert np.frombuffer(c.packed(t), "<u4").tolist() == tiktoken_coder.encode_ordinary(t)
+    assert time.time() - began < 60
+
+
+def test_bpe_of_small_vocabularies_and_other_patterns():
+    from leanrules.llm.bpe import BytePairCoder
+
+    rnd = random.Random(4)
+    for _ in range(30):
+        parts, ranks = ["a", "b", "c"], {bytes([k]): k for k in range(256)}
+        for i in range(rnd.randint(1, 25)):
+            parts.append(rnd.choice(parts) + rnd.choice(parts))
+            ranks.setdefault(parts[-1].encode(), 256 + i)
+        c = BytePairCoder(ranks, r"(?s).+")
+        for _ in range(60):
+            t = "".join(rnd.choice("abc ") for _ in range(rnd.randint(1, 14)))
+            whole = ranks.get(t.encode())
+            want = [whole] if whole is not None else [ranks[p.encode()] for p in c.merged(t)]
+            assert np.frombuffer(c.packed(t), "<u4").tolist() == want
+
+
 def test_bpe_documents(spark, tiktoken_coder):
     from leanrules import _tokenizer_assets as P
 
