@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
+from functools import cache
+from pathlib import Path
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -57,3 +60,15 @@ def sub_batches(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[
 
 def out_batch(schema: pa.Schema, *columns: list) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, schema.types, strict=True)], schema=schema)
+
+
+@cache
+def one_blas_thread() -> None:
+    """In a Python worker: numpy's matrix products stay in the task's own thread. Others would spin between products and take the CPU of other tasks. Without effect where no OpenBLAS is loaded."""
+    maps = Path("/proc/self/maps")
+    for path in {line.split()[-1] for line in (maps.read_text().splitlines() if maps.exists() else []) if "openblas" in line}:
+        library = ctypes.CDLL(path)
+        for name in ("scipy_openblas_set_num_threads64_", "scipy_openblas_set_num_threads", "openblas_set_num_threads64_", "openblas_set_num_threads"):
+            if hasattr(library, name):
+                getattr(library, name)(1)
+                break

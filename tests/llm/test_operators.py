@@ -500,28 +500,54 @@ def test_pages_of_like_text_keep_it(spark):
 def test_gradient():
     from leanrules.llm.masked_lm import Network
 
-    net, rng = Network(7, 4), np.random.default_rng(0)
-    around, target = rng.integers(0, 8, (4, 20)), rng.integers(0, 7, 20)
-    g = net.gradient(around, target)
-    for i in rng.integers(0, len(g), 20):
+    rng = np.random.default_rng(0)
+    net = Network(128, 4, shares=rng.random(128))
+    line = rng.integers(0, 129, 60)
+    line[20:24] = 128
+    n = (line[2:-2] < 128).sum()
+    g = net.gradient(line).copy()
+    for i in [*rng.integers(0, len(g), 30), *np.argsort(-abs(g))[:30]]:
         was = net.flat[i]
         net.flat[i] = was + 1e-2
-        up = -net.log_probs(around, target).mean()
+        up = -net.log_probs(line).sum() / n
         net.flat[i] = was - 1e-2
-        down = -net.log_probs(around, target).mean()
+        down = -net.log_probs(line).sum() / n
         net.flat[i] = was
         assert abs((up - down) / 2e-2 - g[i]) < 3e-3
 
 
-def test_training_rounds_go_over_every_token(spark):
-    from leanrules.llm.masked_lm import trained, vocabulary, word_counts
+def test_probabilities_sum_to_one():
+    from leanrules.llm.masked_lm import Network
+
+    rng = np.random.default_rng(1)
+    net = Network(128, 4, shares=rng.random(128))
+    around = rng.integers(0, 129, 4)
+    assert sum(np.exp(net.log_probs(np.array([*around[:2], k, *around[2:]]))[0]) for k in range(128)) == pytest.approx(1, abs=1e-5)
+
+
+def test_lines_cover_texts_once():
+    from leanrules.llm.masked_lm import Lines
 
-    texts = [None, "", "one", *(" ".join(f"w{(k * j) % 97}" for j in range(k * 40)) for k in range(1, 12))]
+    rng = np.random.default_rng(2)
+    for length in (5, 7, 64, 10_000):
+        texts = [rng.integers(0, 64, k).astype("<i2") for k in (3, 0, 1, 500, 2, 64, 0, 7)]
+        lines = Lines(64, length)
+        got = [line for t in texts for line in lines.add(t.tobytes())] + list(lines.rest())
+        want = {tuple(np.r_[64, 64, t, 64, 64][k : k + 5]) for t in texts for k in range(len(t))}
+        windows = [tuple(line[k : k + 5]) for line in got for k in range(len(line) - 4) if line[k + 2] != 64]
+        assert len(windows) == sum(map(len, texts)) and set(windows) == want and [w[2] for w in windows] == [x for t in texts for x in t]
+
+
+def test_training_goes_over_every_token(spark):
+    from leanrules.llm.masked_lm import coded_texts, trained, vocabulary, word_counts
+
+    texts = [None, "", "one", *(" ".join(f"w{(k * j) % 97}" for j in range(k * 40)) for k in range(1, 12)), *["one same text"] * 50]
     docs = odd_docs(spark, list(enumerate(texts))).repartition(3)
     words = vocabulary(word_counts(docs), 16, 4, 60)
-    assert trained(docs, words).seen == sum(len((t or "").split()) for t in texts)
-    assert trained(docs, words, rounds=2, stride=1).seen == 2 * sum(len((t or "").split()) for t in texts)
-    assert trained(empty_docs(spark), words).seen == 0
+    n = sum(len((t or "").split()) for t in texts)
+    assert trained(coded_texts(docs, words), words).seen == n
+    assert trained(coded_texts(docs, words), words, rounds=2, epochs=2, shard_tokens=100).seen == 2 * n
+    assert trained(coded_texts(empty_docs(spark), words), words).seen == 0
 
 
 def test_rare_words_keep_their_own_counts(spark):
@@ -549,13 +575,44 @@ def test_masked_scores_prefer_order(spark):
 
     texts = [ordered(60) for _ in range(400)]
     rows = [(i, " ".join(w)) for i, w in enumerate(texts)] + [(1000 + i, " ".join(rnd.sample(w, len(w)))) for i, w in enumerate(texts[:100])] + [(2000, None), (2001, ""), (2002, "rare words only"), (0, rows_0 := " ".join(texts[0]))]
-    got = masked_scores(odd_docs(spark, rows), rounds=6, stride=1, batch_size=128).toPandas()
+    got = masked_scores(odd_docs(spark, rows)).toPandas()
     by = got.groupby("doc_id").log_prob.first()
     assert len(got) == len(rows) and sum(by[i] > by[1000 + i] for i in range(100)) >= 97 and rows_0
-    assert by[2000] == 0 and got[got.doc_id == 2000].mean_log_prob.isna().all() and got[got.doc_id == 0].log_prob.nunique() == 1
+    assert by[2000] == 0 and got[got.doc_id == 2000].mean_log_prob.isna().all() and np.ptp(got[got.doc_id == 0].log_prob) < 1e-3
     assert masked_scores(empty_docs(spark)).count() == 0
 
 
+def test_masked_scores_beat_counts_on_held_out_text(spark):
+    """With the query's own parameters, on the given documents: words of the held-out texts are counted, but the network trains without them."""
+    from leanrules.llm.masked_lm import coded_texts, scores, trained, vocabulary, word_counts
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    counts = word_counts(docs).cache()
+    words = vocabulary(counts, 3840, 256, 1_000_000)
+    held = (F.crc32(F.col("text").cast("binary")) % 5 == 0)
+    net = trained(coded_texts(docs.where(~held), words), words)
+    got = scores(coded_texts(docs.where(held), words), net, words, counts).agg(F.sum("log_prob") / F.sum("n_tokens")).first()[0]
+    of = {r.word: r.n for r in counts.collect()}
+    from math import log
+
+    from leanrules.llm.masked_lm import signed
+
+    total = sum(of.values())
+    split = [r.text.encode().split() for r in docs.where(held).collect() if r.text]
+    plain = sum(log(of[signed(w)] / total) for t in split for w in t) / sum(map(len, split))
+    print(f"held-out log-probability a word: counts {plain:.3f}, network {got:.3f}")
+    assert got > plain + 0.3
+
+
+def test_masked_scores_do_not_depend_on_partitions(spark):
+    from leanrules.llm.masked_lm import masked_scores
+
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    docs = docs.unionByName(docs.limit(1).withColumn("doc_id", F.explode(F.sequence(F.lit(900_000), F.lit(900_100)))))
+    a, b = (masked_scores(docs.repartition(k), shard_tokens=20_000).toPandas().sort_values("doc_id").mean_log_prob.to_numpy() for k in (2, 16))
+    assert len(a) == len(b) and np.nanmax(abs(a - b)) < 1e-6
+
+
 # --- pipeline -------------------------------------------------------------------------------------------------------
 
 
