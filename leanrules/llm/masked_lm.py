@@ -17,7 +17,6 @@ one count (ties) are named together or not at all, and are ranked by their hashe
 from __future__ import annotations
 
 import math
-import zlib
 from collections import Counter
 from collections.abc import Iterator
 from itertools import pairwise
@@ -41,13 +40,17 @@ ONES = np.ones(32_768 // CLUSTER, np.float32)
 PIECE = 8192  # leaves of a line when texts are scored
 
 
-def signed(word: bytes) -> int:
-    h = xxhash.xxh3_64_intdigest(word)
-    return h - (1 << 64) if h >> 63 else h
+def hashes(words: list[bytes]) -> np.ndarray:
+    return np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words)).view(np.int64)
 
 
-def ending(word: bytes) -> int:
-    return zlib.crc32(word[-2:]) & 0xFFFF
+def endings(words: pa.Array) -> np.ndarray:
+    """A number below 65,536 for the last two bytes of each word; words are not empty."""
+    words = words.cast(pa.large_binary())
+    edges = np.frombuffer(words.buffers()[1], np.int64, len(words) + 1, words.offset * 8)
+    data = np.frombuffer(words.buffers()[2], np.uint8).astype(np.uint64) if len(words) else np.zeros(0, np.uint64)
+    last, before = data[edges[1:] - 1], np.where(np.diff(edges) > 1, data[np.maximum(edges[1:] - 2, 0)], 0)
+    return ((((before << 8 | last) + 1) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(48)).astype(np.int64)
 
 
 def split_words(texts: pa.Array) -> tuple[np.ndarray, pa.DictionaryArray]:
@@ -59,24 +62,14 @@ def split_words(texts: pa.Array) -> tuple[np.ndarray, pa.DictionaryArray]:
     return np.diff(before[edges]), words.filter(real).dictionary_encode()
 
 
-def word_counts(docs: DataFrame, text_col: str = "text", flush: int = 300_000) -> DataFrame:
-    """(word, ending, n): how often each word, named by its hash, occurs in all texts; ending: a number for its last two bytes."""
+def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """(word, ending, n): how often each word, named by its hash, occurs in all texts; ending: a number for its last two bytes. Counted by batches before the shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts: Counter[bytes] = Counter()
-
-        def out() -> pa.RecordBatch:
-            words = list(counts)
-            return pa.RecordBatch.from_arrays([pa.array([signed(w) for w in words], pa.int64()), pa.array([ending(w) for w in words], pa.int32()), pa.array(list(counts.values()), pa.int64())], names=["word", "ending", "n"])
-
-        for batch in sub_batches(batches, 2048):
+        for batch in sub_batches(batches, 8192):
             words = split_words(batch.column(0))[1]
-            found = words.dictionary.cast(pa.binary()).to_pylist()
-            counts.update(dict(zip(found, np.bincount(words.indices.to_numpy(), minlength=len(found)).tolist(), strict=True)))
-            if len(counts) >= flush:
-                yield out()
-                counts.clear()
-        yield out()
+            n = np.bincount(words.indices.to_numpy(), minlength=len(words.dictionary))
+            yield pa.RecordBatch.from_arrays([pa.array(hashes(words.dictionary.cast(pa.binary()).to_pylist())), pa.array(endings(words.dictionary), pa.int32()), pa.array(n, pa.int64())], names=["word", "ending", "n"])
 
     return docs.select(F.col(f"`{text_col}`").cast("string")).mapInArrow(run, "word bigint, ending int, n bigint").groupBy("word", "ending").agg(F.sum("n").alias("n"))
 
@@ -93,14 +86,13 @@ class Vocabulary:
         #: all words but those that occur once are named, so no other's count need be looked up
         self.closed = floor <= size_class(2)
 
-    def packed(self, words: list[bytes]) -> np.ndarray:
-        """leaf + leaves * cost of each word, JOINED for the cost of a word whose count must be looked up."""
-        h = np.fromiter(map(signed, words), np.int64, len(words))
-        at = np.minimum(np.searchsorted(self.words, h), max(len(self.words) - 1, 0))
-        own = self.frequent + np.fromiter(map(ending, words), np.int64, len(words)) % self.shared
+    def packed(self, hashed: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        """leaf + leaves * cost of words by their hashes and endings, JOINED for the cost of a word whose count must be looked up."""
+        at = np.minimum(np.searchsorted(self.words, hashed), max(len(self.words) - 1, 0))
+        own = self.frequent + ends % self.shared
         cost = np.round(1000 * np.log(self.totals[own - self.frequent])).astype(np.int64) if self.closed else JOINED
         rare = own + self.leaves * cost
-        return np.where(self.words[at] == h, self.leaf[at] + self.leaves * self.costs[at].astype(np.int64), rare) if len(self.words) else rare
+        return np.where(self.words[at] == hashed, self.leaf[at] + self.leaves * self.costs[at].astype(np.int64), rare) if len(self.words) else rare
 
     def others(self, counts: DataFrame) -> DataFrame:
         """(word, cost) of all counted words that are not named."""
@@ -137,29 +129,25 @@ def vocabulary(counts: DataFrame, frequent: int, shared: int, named: int) -> Voc
     return Vocabulary(frequent, shared, word[order], leaf[order].astype(np.int16), costs[order], np.maximum(share[frequent : frequent + shared], 1), share / max(share.sum(), 1), floor)
 
 
-def coded_texts(docs: DataFrame, vocabulary: Vocabulary, id_col: str = "doc_id", text_col: str = "text", most: int = 300_000) -> DataFrame:
+def coded_texts(docs: DataFrame, vocabulary: Vocabulary, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(row, id, text, codes, n, cost, tail) of every row: a number for the row, the text's hash, its words' leaves in two bytes each, their number, the costs that are known, the words whose costs are not."""
     sent = docs.sparkSession.sparkContext.broadcast(vocabulary)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        voc, at, known = sent.value, TaskContext.get().partitionId() << 40, {}
-        for batch in sub_batches(batches, 1024):
+        voc, at = sent.value, TaskContext.get().partitionId() << 40
+        for batch in sub_batches(batches, 4096):
             sizes, words = split_words(batch.column(1))
-            found = words.dictionary.cast(pa.binary()).to_pylist()
-            if len(known) + len(found) > most:
-                known.clear()
-            new = [w for w in found if w not in known]
-            known.update(zip(new, voc.packed(new).tolist(), strict=True))
-            packed = np.fromiter(map(known.__getitem__, found), np.int64, len(found))[words.indices.to_numpy()]
+            hashed, place = hashes(words.dictionary.cast(pa.binary()).to_pylist()), words.indices.to_numpy()
+            packed = voc.packed(hashed, endings(words.dictionary))[place]
             ends, cost = np.cumsum(sizes), packed // voc.leaves
             late = cost == JOINED
-            tail = np.zeros(0, np.int64) if voc.closed else np.fromiter(map(signed, found), np.int64, len(found))[words.indices.to_numpy()[late]]
+            tail = hashed[place[late]]
             sums = np.r_[0, np.cumsum(np.where(late, 0, cost))]
             n, codes, begins = len(sizes), (packed % voc.leaves).astype("<i2"), ends - sizes
             columns = [
                 pa.array(np.arange(at, at + n)),
                 batch.column(0),
-                pa.array([signed(t.as_py().encode() if t.is_valid else b"") for t in batch.column(1)], pa.int64()),
+                pa.array(hashes([t.as_py() or b"" for t in batch.column(1).cast(pa.binary())])),
                 pa.array([codes[a:z].tobytes() for a, z in zip(begins, ends, strict=True)], pa.binary()),
                 pa.array(sizes.astype(np.int64)),
                 pa.array(sums[ends] - sums[begins]),

@@ -595,11 +595,11 @@ def test_masked_scores_beat_counts_on_held_out_text(spark):
     of = {r.word: r.n for r in counts.collect()}
     from math import log
 
-    from leanrules.llm.masked_lm import signed
+    from leanrules.llm.masked_lm import hashes
 
     total = sum(of.values())
     split = [r.text.encode().split() for r in docs.where(held).collect() if r.text]
-    plain = sum(log(of[signed(w)] / total) for t in split for w in t) / sum(map(len, split))
+    plain = sum(log(of[h] / total) for t in split for h in hashes(t).tolist()) / sum(map(len, split))
     print(f"held-out log-probability a word: counts {plain:.3f}, network {got:.3f}")
     assert got > plain + 0.3
 
