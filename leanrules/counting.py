@@ -16,31 +16,51 @@ from pyspark.sql import functions as F
 from .model import BITS, bit, contains, word_count, words
 
 LONG = -1
+#: Most sets that are sent to every task; their number is checked first.
+MOST_BROADCAST = 200_000
 
 
 def _cols(df: DataFrame, prefix: str, n: int) -> list[Column]:
     return [df[c] for c in words(prefix, n)]
 
 
-def _hits(wtx: DataFrame, nodes: DataFrame, hint: bool) -> DataFrame:
+def highest_item(n: int, prefix: str = "s") -> Column:
+    """Of a set's mask words, -1 for the empty set."""
+    top = F.lit(-1)
+    for k, c in enumerate(words(prefix, n)):  # the last word that is not zero decides
+        top = F.when(F.col(c) != 0, F.length(F.bin(c)) - 1 + k * BITS).otherwise(top)
+    return top
+
+
+def beside(wtx: DataFrame, sets: DataFrame, prefix: str = "s", known: int | None = None, most: int = MOST_BROADCAST) -> DataFrame:
+    """Each row beside the sets that it contains. sets: written or cheap, as they are counted here unless their number is known.
+
+    Few sets are broadcast and tested beside every row, in generated code. Beyond `most`, rows are dealt to sets by an equi-join on the set's highest item; adaptive joins split
+    items that are in most rows.
+    """
     n = word_count(wtx)
-    side = F.broadcast(nodes) if hint else nodes
-    return wtx.join(side, contains(_cols(wtx, "w", n), _cols(nodes, "s", n)))
+    if (sets.count() if known is None else known) <= most:
+        return wtx.join(F.broadcast(sets), contains(_cols(wtx, "w", n), _cols(sets, prefix, n)))
+    keyed = sets.withColumn("top", highest_item(n, prefix))
+    used = keyed.select("top").distinct()  # one row an item at most
+    own = F.filter(F.sequence(F.lit(0), F.lit(n * BITS - 1)), lambda i: bit([F.col(c) for c in words("w", n)], i))
+    dealt = wtx.withColumn("top", F.explode(F.concat(F.array(F.lit(-1)), own))).join(F.broadcast(used), "top", "left_semi")
+    return dealt.join(keyed, "top").where(contains([F.col(c) for c in words("w", n)], [F.col(c) for c in words(prefix, n)])).drop("top")
 
 
-def count_bitmask(wtx: DataFrame, nodes: DataFrame, hint: bool = True) -> DataFrame:
+def count_bitmask(wtx: DataFrame, nodes: DataFrame, known: int | None = None, most: int = MOST_BROADCAST) -> DataFrame:
     """Nodes beside every mask: a nested loop over word tests that stays in generated code, then one row for each item present."""
     n = word_count(wtx)
-    hits = _hits(wtx, nodes, hint)
+    hits = beside(wtx, nodes, known=known, most=most)
     w, l = [F.col(c) for c in words("w", n)], [F.col(c) for c in words("l", n)]
     present = F.concat(F.filter("items", lambda i: bit(w, i)), F.when(contains(w, l), F.array(F.lit(LONG))).otherwise(F.array().cast("array<int>")))
     return hits.select(*words("s", n), F.explode(present).alias("item"), "w_pos", "w_neg").groupBy(*words("s", n), "item").agg(F.sum("w_pos").alias("pos"), F.sum("w_neg").alias("neg"))
 
 
-def count_wide(wtx: DataFrame, nodes: DataFrame, all_items: Sequence[int], hint: bool = True) -> DataFrame:
+def count_wide(wtx: DataFrame, nodes: DataFrame, all_items: Sequence[int], known: int | None = None) -> DataFrame:
     """One aggregate row for each node with a pair of sums for each live item; no rows are multiplied."""
     n = word_count(wtx)
-    hits = _hits(wtx, nodes, hint)
+    hits = beside(wtx, nodes, known=known)
     w, l = [F.col(c) for c in words("w", n)], [F.col(c) for c in words("l", n)]
     aggs = []
     for i in [*all_items, LONG]:
@@ -51,7 +71,7 @@ def count_wide(wtx: DataFrame, nodes: DataFrame, all_items: Sequence[int], hint:
     return got.select(*words("s", n), "items", F.explode(pairs).alias("c")).where("(c.item = -1 or array_contains(items, c.item)) and c.pos + c.neg > 0").select(*words("s", n), "c.*")
 
 
-def count_per_candidate(wtx: DataFrame, nodes: DataFrame, hint: bool = True) -> DataFrame:
+def count_per_candidate(wtx: DataFrame, nodes: DataFrame) -> DataFrame:
     """Every probe set is a key of its own and is tested by itself (the slower alternative, kept for comparison)."""
     n = word_count(wtx)
     s = [F.col(c) for c in words("s", n)]
@@ -60,22 +80,13 @@ def count_per_candidate(wtx: DataFrame, nodes: DataFrame, hint: bool = True) ->
     single = nodes.select(*words("s", n), F.explode("items").alias("item"))
     probes = single.select(*words("s", n), "item", *[c.alias(f"t{k}") for k, c in enumerate(with_item(s, F.col("item")))])
     probes = probes.union(nodes.select(*words("s", n), F.lit(LONG).alias("item"), *words("l", n)))
-    hits = wtx.join(F.broadcast(probes) if hint else probes, contains(_cols(wtx, "w", n), _cols(probes, "t", n)))
+    hits = beside(wtx, probes, "t")
     return hits.groupBy(*words("s", n), "item").agg(F.sum("w_pos").alias("pos"), F.sum("w_neg").alias("neg"))
 
 
 def count_projected(wtx: DataFrame, nodes: DataFrame) -> DataFrame:
     """Rows are dealt to nodes by an equi-join on the stem's highest item, so neither side is broadcast and skewed items are split by adaptive joins."""
-    n = word_count(wtx)
-    m = n * BITS
-    top = F.coalesce(F.array_max(F.filter(F.sequence(F.lit(0), F.lit(m - 1)), lambda i: bit([F.col(c) for c in words("s", n)], i))), F.lit(-1))
-    keyed = nodes.withColumn("top", top)
-    used = keyed.select("top").distinct()
-    dealt = wtx.withColumn("top", F.explode(F.concat(F.array(F.lit(-1)), F.filter(F.sequence(F.lit(0), F.lit(m - 1)), lambda i: bit([F.col(c) for c in words("w", n)], i))))).join(used, "top", "left_semi")
-    hits = dealt.join(keyed, "top").where(contains([F.col(c) for c in words("w", n)], [F.col(c) for c in words("s", n)]))
-    w, l = [F.col(c) for c in words("w", n)], [F.col(c) for c in words("l", n)]
-    present = F.concat(F.filter("items", lambda i: bit(w, i)), F.when(contains(w, l), F.array(F.lit(LONG))).otherwise(F.array().cast("array<int>")))
-    return hits.select(*words("s", n), F.explode(present).alias("item"), "w_pos", "w_neg").groupBy(*words("s", n), "item").agg(F.sum("w_pos").alias("pos"), F.sum("w_neg").alias("neg"))
+    return count_bitmask(wtx, nodes, most=-1)
 
 
 def count_stem_trie(wtx: DataFrame, nodes: DataFrame) -> DataFrame:
@@ -108,7 +119,7 @@ def count_arrow(wtx: DataFrame, nodes: DataFrame, most: int = 50_000) -> DataFra
     n = word_count(wtx)
     level = nodes.select(*words("s", n), "items", *words("l", n)).limit(most + 1).collect()
     if len(level) > most:
-        return count_bitmask(wtx, nodes, hint=False)
+        return count_projected(wtx, nodes)
     stems = np.array([r[:n] for r in level], np.int64).reshape(-1, n)
     longs = np.array([r[n + 1 :] for r in level], np.int64).reshape(-1, n)
     items = [list(r[n]) for r in level]
@@ -143,15 +154,12 @@ def count_arrow(wtx: DataFrame, nodes: DataFrame, most: int = 50_000) -> DataFra
     return wtx.select(*words("w", n), "w_pos", "w_neg").mapInArrow(run, kinds).groupBy(*words("s", n), "item").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg"))
 
 
-def count_level(wtx: DataFrame, nodes: DataFrame, strategy: str = "auto", node_count: int | None = None, all_items: Sequence[int] = (), most_broadcast: int = 200_000) -> DataFrame:
-    """auto: a broadcast of the nodes while their number is known to be small, else an equi-join that deals rows to them."""
-    if strategy == "auto":
-        small = node_count is not None and node_count <= most_broadcast
-        return count_bitmask(wtx, nodes) if small else count_projected(wtx, nodes)
-    if strategy == "bitmask":
-        return count_bitmask(wtx, nodes)
+def count_level(wtx: DataFrame, nodes: DataFrame, strategy: str = "auto", node_count: int | None = None, all_items: Sequence[int] = (), most_broadcast: int = MOST_BROADCAST) -> DataFrame:
+    """auto, bitmask: a broadcast of the nodes while their number is small, else an equi-join that deals rows to them."""
+    if strategy in ("auto", "bitmask"):
+        return count_bitmask(wtx, nodes, node_count, most_broadcast)
     if strategy == "wide":
-        return count_wide(wtx, nodes, all_items)
+        return count_wide(wtx, nodes, all_items, node_count)
     if strategy == "projected":
         return count_projected(wtx, nodes)
     if strategy == "stem_trie":

@@ -21,6 +21,8 @@ def shared_folder(spark: SparkSession) -> str:
     """The folder that driver and executors share; a folder of our own only where none is set (tests)."""
     path = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not path:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         path = f"file://{tempfile.mkdtemp(prefix='leanrules-')}"
         spark.sparkContext.setCheckpointDir(path)
     return path.rstrip("/")

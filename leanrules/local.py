@@ -1,4 +1,7 @@
-"""A miner for one subtree whose rows fit in a task: the same bounds, depth first, on numpy arrays."""
+"""The depth-first miner of a subtree: the same bounds, over rows behind a small interface.
+
+`ArrayRows` are numpy arrays in a task, for the hybrid; `mine.TableRows` are written projections, for the depth-first traversal of a whole table.
+"""
 
 from __future__ import annotations
 
@@ -35,13 +38,45 @@ ORDERS: dict[str, Callable[[int, int, int, int], float]] = {
 }
 
 
+def order_key(order) -> Callable[[int, int, int, int], float]:  # noqa: ANN001
+    """A named order, or a user's: a function of an item's pos, neg, lost and item, by name, that uses arithmetic only, so that it works on numbers and Columns alike."""
+    if callable(order):
+        return lambda p, q, lost, i: order({"pos": p, "neg": q, "lost": lost, "item": i})
+    return ORDERS[order]
+
+
+class ArrayRows:
+    """Rows that hold a stem, as booleans by item, with their weights."""
+
+    def __init__(self, has: np.ndarray, w: np.ndarray):
+        self.has, self.w = has, w
+
+    def totals(self) -> tuple[int, int]:
+        p, q = self.w.sum(0).tolist()
+        return int(p), int(q)
+
+    def counts(self, exts: Sequence[int]) -> tuple[dict[int, int], dict[int, int], int]:
+        """(pos, neg of the stem with each item, neg of the stem with all of them)."""
+        sub = self.has[:, exts]
+        sums = sub.T.astype(np.int64) @ self.w
+        return dict(zip(exts, sums[:, 0].tolist(), strict=True)), dict(zip(exts, sums[:, 1].tolist(), strict=True)), int(self.w[sub.all(1), 1].sum())
+
+    def having(self, item: int, rest: Sequence[int]) -> ArrayRows:
+        rows = self.has[:, item]
+        return ArrayRows(self.has[rows], self.w[rows])
+
+    def release(self) -> None:
+        pass
+
+
 def mine_subtree(
-    has: np.ndarray, w: np.ndarray, stem: Sequence[int], exts: Sequence[int], z: float, beta: float, minsup: int, minconf: float, minimp: float, max_len: int | None, order: str, use: frozenset[str], constraints: Sequence[AntiMonotone] = (), stats: dict[str, int] | None = None
+    rows: ArrayRows, stem: Sequence[int], exts: Sequence[int], z: float, beta: float, minsup: int, minconf: float, minimp: float, max_len: int | None, order, use: frozenset[str], constraints: Sequence[AntiMonotone] = (), stats: dict[str, int] | None = None, emit: Callable[[Rule], None] | None = None  # noqa: ANN001
 ) -> list[Rule]:
-    """Rules strictly below a node. has: rows that hold the stem by items, as booleans; w: their target and other weights."""
+    """Rules strictly below a node, given the rows that hold its stem; they go to emit, or are returned. siblings: a child also learns from the long counts of children before it that contain all its items."""
     out: list[Rule] = []
+    emit = emit or out.append
     ask_imp = minimp > -1e299
-    key = ORDERS[order]
+    key = order_key(order)
     stats = {} if stats is None else stats
 
     def dead(p: float, y: float, z_: float, b: float) -> bool:
@@ -52,18 +87,18 @@ def mine_subtree(
     def worthy(p: int, q: int, z_: float) -> bool:
         return p >= minsup and p + q > 0 and p / (p + q) >= minconf - SLACK and p / (p + q) - z_ >= minimp - SLACK
 
-    def down(has: np.ndarray, w: np.ndarray, stem: tuple[int, ...], exts: list[int], p: int, q: int, z: float, beta: float) -> None:
+    def down(rows: ArrayRows, stem: tuple[int, ...], exts: list[int], p: int, q: int, z: float, beta: float, known: float) -> tuple[frozenset[int], int]:
+        """Mines below a node; returns all its items and their neg count, for its siblings. known: a bound of that count."""
         stats["counted"] = stats.get("counted", 0) + 1
-        sub = has[:, exts]
-        sums = sub.T.astype(np.int64) @ w
-        pos, neg = dict(zip(exts, sums[:, 0].tolist(), strict=True)), dict(zip(exts, sums[:, 1].tolist(), strict=True))
-        long_neg = int(w[sub.all(1), 1].sum())
+        stats["height"] = max(stats.get("height", 0), len(stem) + 1)
+        pos, neg, long_neg = rows.counts(exts)
+        seen = frozenset((*stem, *exts)), long_neg
         live = list(exts)
         while True:
             lost = sum(q - neg[i] for i in live)
-            y = max(long_neg, q - lost, 0)
+            y = max(long_neg, known, q - lost, 0)
             if dead(p, y, z, beta):
-                return
+                return seen
             gone = []
             for i in live:
                 li = q - neg[i]
@@ -72,26 +107,33 @@ def mine_subtree(
                 if not allowed or dead(pos[i], yi, max(z, conf_cap(pos[i], neg[i])), min(beta, li)):
                     gone.append(i)
                     if allowed and worthy(pos[i], neg[i], z):
-                        out.append((tuple(sorted((*stem, i))), pos[i], neg[i], z))
+                        emit((tuple(sorted((*stem, i))), pos[i], neg[i], z))
             if not gone:
                 break
             live = [i for i in live if i not in set(gone)]
         live.sort(key=lambda i: (key(pos[i], neg[i], q - neg[i], i), i))
+        before: list[tuple[frozenset[int], int]] = []
         for k, i in enumerate(live):
             pi, qi, rest = pos[i], neg[i], live[k + 1 :]
             if worthy(pi, qi, z):
-                out.append((tuple(sorted((*stem, i))), pi, qi, z))
+                emit((tuple(sorted((*stem, i))), pi, qi, z))
             if not rest or max_len is not None and len(stem) + 1 >= max_len:
                 continue
             zi, bi = max(z, conf_cap(pi, qi)), min(beta, q - qi)
-            y = max(long_neg, qi - sum(q - neg[j] for j in rest), 0)
+            whole = frozenset((*stem, i, *rest))
+            sibling = max((count for items, count in before if whole <= items), default=0)
+            if sibling > long_neg:
+                stats["sibling_bounds"] = stats.get("sibling_bounds", 0) + 1
+            y = max(long_neg, sibling, qi - sum(q - neg[j] for j in rest), 0)
             if dead(pi, y, zi, bi):
                 continue
             rest = [j for j in rest if not dead(min(pi, pos[j]), y, zi, bi)]
             if rest:
-                rows = has[:, i]
-                down(has[rows], w[rows], (*stem, i), rest, pi, qi, zi, bi)
+                child = rows.having(i, rest)
+                before.append(down(child, (*stem, i), rest, pi, qi, zi, bi, sibling))
+                child.release()
+        return seen
 
     if exts and not (max_len is not None and len(stem) >= max_len):
-        down(has, w, tuple(stem), list(exts), int(w[:, 0].sum()), int(w[:, 1].sum()), z, beta)
+        down(rows, tuple(stem), list(exts), *rows.totals(), z, beta, 0)
     return out

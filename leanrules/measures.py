@@ -10,7 +10,8 @@ from decimal import ROUND_CEILING, Decimal
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .model import Resolved, Thresholds, contains, word_count, words
+from .counting import MOST_BROADCAST, beside
+from .model import Resolved, Thresholds, stored, word_count, words
 
 
 def confidence(pos: Column, neg: Column) -> Column:
@@ -52,12 +53,11 @@ def base_rate(wtx: DataFrame) -> DataFrame:
     return out.withColumn("base_rate", F.when(F.col("n") > 0, F.col("npos") / F.col("n")))
 
 
-def count_sets(wtx: DataFrame, sets: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
-    """Adds pos and neg to item sets given as mask words s0, s1, ...; sets that no row has get zeros. The smaller side is held in memory by Spark's own size check."""
+def count_sets(wtx: DataFrame, sets: DataFrame, keep: tuple[str, ...] = (), most: int = MOST_BROADCAST) -> DataFrame:
+    """Adds pos and neg to item sets given as mask words s0, s1, ...; sets that no row has get zeros. Few sets are broadcast after a count; more meet the rows by an equi-join on their highest item."""
     n = word_count(wtx)
     s = words("s", n)
-    hit = wtx.join(sets.select(*s).distinct(), contains([wtx[w] for w in words("w", n)], [sets[c] for c in s]))
-    got = hit.groupBy(*s).agg(F.sum("w_pos").alias("pos"), F.sum("w_neg").alias("neg"))
+    got = beside(wtx, stored(sets.select(*s).distinct(), "sets"), most=most).groupBy(*s).agg(F.sum("w_pos").alias("pos"), F.sum("w_neg").alias("neg"))
     out = sets.select(*s, *keep).join(got, s, "left")
     return out.withColumn("pos", F.coalesce("pos", F.lit(0).cast("bigint"))).withColumn("neg", F.coalesce("neg", F.lit(0).cast("bigint")))
 

@@ -1,4 +1,4 @@
-"""The miner: level by level, by branches, or by subtrees handed to tasks; then exact improvement.
+"""The miner: level by level, depth first over stored projections, or by subtrees handed to tasks; then exact improvement.
 
 The default goes level by level until a node's rows fit in a task (`handoff_rows`) and mines all below it there.
 """
@@ -17,10 +17,10 @@ from pyspark.sql import functions as F
 
 from . import frontier as Fr
 from . import measures as M
-from .counting import count_level
+from .counting import beside, count_level
 from .encode import compact, encode_masks, project_items
-from .local import mine_subtree
-from .model import BITS, SLACK, MineOptions, MineResult, NodeLimit, Resolved, Thresholds, bit, contains, item_array, mask_of, stored, word_count, words
+from .local import ArrayRows, Rule, mine_subtree
+from .model import BITS, SLACK, MineOptions, MineResult, NodeLimit, Resolved, Thresholds, bit, contains, item_array, mask_of, released, stored, word_count, words
 from .refine import drop_by_peers, refine_rules
 
 STATS = "run string, level int, nodes_in bigint, nodes_counted bigint, dead_sup bigint, dead_conf bigint, dead_imp_a bigint, dead_imp_b bigint, exts_dropped bigint, rules_emitted bigint, passes int, rows_held bigint, seconds double"
@@ -129,30 +129,10 @@ class _Run:
             self.subtrees(fit)
         return nodes.where(F.col("pos") + F.col("neg") > self.opts.handoff_rows)
 
-    def branches(self, first: DataFrame) -> None:
-        """Depth first over the level-1 branches, each over its own rows; a branch learns from the long counts of branches before it that contain its items."""
-        r, opts = self.r, self.opts
-        known: list[tuple[list[int], int]] = []
-        # branches with few items come last in the order, and lie within those before
-        rows = sorted(first.select(*words("s", self.n), "pos", F.transform("exts", lambda e: e["item"]).alias("of")).collect(), key=lambda x: (-len(x.of), x.pos))
-        for row in rows:
-            stem = [row[f"s{k}"] for k in range(self.n)]
-            whole = [a | b for a, b in zip(stem, mask_of(row.of, self.n), strict=True)]
-            node = first.where(" and ".join(f"s{k} = {v}" for k, v in enumerate(stem)))
-            better = [neg for mask, neg in known if all(a & b == a for a, b in zip(whole, mask, strict=True))]
-            if better:
-                node = Fr.prune_uncounted(node.withColumn("lneg", F.greatest("lneg", F.lit(max(better)))), r, opts).where("reason is null and size(exts) > 0").drop("reason")
-            inside = contains([F.col(c) for c in words("w", self.n)], [F.lit(v) for v in stem])
-            part = stored(self.wtx.where(inside), "branch")
-            long = part.where(contains([F.col(c) for c in words("w", self.n)], [F.lit(v) for v in whole])).agg(F.coalesce(F.sum("w_neg"), F.lit(0))).first()[0]
-            known.append((whole, int(long)))
-            self.levels(node, 1, part, "dfs", part.count())
-
     def subtrees(self, nodes: DataFrame) -> None:
         """Each node's rows go to one task, which mines all below it."""
         n, r, opts = self.n, self.r, self.opts
-        side = F.broadcast(nodes) if nodes.count() <= 200_000 else nodes
-        hits = self.wtx.join(side, contains([self.wtx[c] for c in words("w", n)], [nodes[c] for c in words("s", n)]))
+        hits = beside(self.wtx, nodes)
         ids, use, order = self.ids, opts.use_bounds, opts.order
 
         def solve(df: pd.DataFrame) -> pd.DataFrame:
@@ -163,7 +143,7 @@ class _Run:
                 has[:, i] = (df[f"w{i // BITS}"].to_numpy() >> (i % BITS)) & 1
             w = df[["w_pos", "w_neg"]].to_numpy(np.int64)
             beta = float("inf") if pd.isna(one["beta"]) else float(one["beta"])
-            got = mine_subtree(has, w, stem, [int(i) for i in one["of"]], float(one["z"]), beta, r.minsup, r.minconf, r.imp, r.max_len, order, use, opts.constraints)
+            got = mine_subtree(ArrayRows(has, w), stem, [int(i) for i in one["of"]], float(one["z"]), beta, r.minsup, r.minconf, r.imp, r.max_len, order, use, opts.constraints)
             rows = [(*mask_of(items, n), p, q, z) for items, p, q, z in got]
             return pd.DataFrame(rows, columns=[*words("s", n), "pos", "neg", "z0"])
 
@@ -172,8 +152,71 @@ class _Run:
         self.rules.append(dealt.groupBy(*words("s", n)).applyInPandas(solve, kinds))
 
 
+class TableRows:
+    """Rows that hold a stem, as a written table of masks: what `local.mine_subtree` asks of rows, one job a node.
+
+    A child's table is its parent's rows that have the child's item, projected to the items that are still open and compacted; it is deleted when the walk leaves the child. held: rows of all open nodes' tables.
+    """
+
+    def __init__(self, wtx: DataFrame, held: dict[str, int]):
+        self.wtx, self.held, self.n = wtx, held, word_count(wtx)
+        self.rows = wtx.count()
+        held["now"] = held.get("now", 0) + self.rows
+        held["most"] = max(held.get("most", 0), held["now"])
+
+    def totals(self) -> tuple[int, int]:
+        n, npos = M.totals(self.wtx)
+        return npos, n - npos
+
+    def counts(self, exts: Sequence[int]) -> tuple[dict[int, int], dict[int, int], int]:
+        w = [F.col(c) for c in words("w", self.n)]
+        has = lambda i: w[i // BITS].bitwiseAND(F.lit(1 << (i % BITS)).cast("bigint")) != 0
+        sums = [F.sum(F.when(has(i), F.col(c)).otherwise(0)) for i in exts for c in ("w_pos", "w_neg")]
+        got = [int(x or 0) for x in self.wtx.agg(*sums, F.sum(F.when(contains(w, [F.lit(v) for v in mask_of(exts, self.n)]), F.col("w_neg")).otherwise(0))).first()]
+        return dict(zip(exts, got[0:-1:2], strict=True)), dict(zip(exts, got[1:-1:2], strict=True)), got[-1]
+
+    def having(self, item: int, rest: Sequence[int]) -> TableRows:
+        w = [F.col(c) for c in words("w", self.n)]
+        mine = self.wtx.where(contains(w, [F.lit(v) for v in mask_of([item], self.n)]))
+        open_ = mine.select(*[c.bitwiseAND(F.lit(v).cast("bigint")).alias(f"w{k}") for k, (c, v) in enumerate(zip(w, mask_of(rest, self.n), strict=True))], "w_pos", "w_neg")
+        return TableRows(stored(open_.groupBy(*words("w", self.n)).agg(F.sum("w_pos").alias("w_pos"), F.sum("w_neg").alias("w_neg")), "projection"), self.held)
+
+    def release(self) -> None:
+        self.held["now"] -= self.rows
+        released(self.wtx)
+
+
+def depth_first(wtx: DataFrame, items: list[tuple[int, int, int]], r: Resolved, opts: MineOptions, flush: int = 100_000) -> tuple[DataFrame, list[tuple]]:
+    """Depth first at every level, over stored projections (`TableRows`). Rules are written whenever `flush` of them wait."""
+    n, spark, began = word_count(wtx), wtx.sparkSession, time.time()
+    kinds = ", ".join([*(f"{c} bigint" for c in words("s", n)), "pos bigint, neg bigint, z0 double"])
+    waiting: list[Rule] = []
+    written: list[DataFrame] = []
+
+    def write() -> None:
+        written.append(stored(spark.createDataFrame([(*mask_of(items, n), p, q, z) for items, p, q, z in waiting], kinds), "rules"))
+        waiting.clear()
+
+    def emit(rule: Rule) -> None:
+        waiting.append(rule)
+        if len(waiting) >= flush:
+            write()
+
+    held: dict[str, int] = {}
+    stats: dict[str, int] = {}
+    mine_subtree(TableRows(wtx, held), (), [i for i, _, _ in items], r.base, float("inf"), r.minsup, r.minconf, r.imp, r.max_len, opts.order, opts.use_bounds, opts.constraints, stats, emit)
+    write()
+    out = written[0]
+    for more in written[1:]:
+        out = out.unionByName(more)
+    nodes = stats.get("counted", 0)
+    return out, [("dfs", stats.get("height", 0), nodes, nodes, 0, 0, 0, 0, 0, out.count(), nodes, held["most"], time.time() - began)]
+
+
 def mine_candidates(wtx: DataFrame, items: list[tuple[int, int, int]], r: Resolved, opts: MineOptions) -> tuple[DataFrame, list[tuple]]:
     """All rules that are frequent, confident and better than their tree ancestors (s0.., pos, neg, z0), and the run's figures."""
+    if opts.traversal == "dfs":
+        return depth_first(wtx, items, r, opts)
     run = _Run(wtx, items, r, opts)
     spark = wtx.sparkSession
     root = Fr.seed_root(spark, items, r, run.n)
@@ -193,9 +236,7 @@ def mine_candidates(wtx: DataFrame, items: list[tuple[int, int, int]], r: Resolv
         nodes = stored(nodes, "nodes")
         run.noted(mode, 0, 1, counted, root, 0, 0, rows, began)
         if r.max_len is None or r.max_len > 1:
-            if mode == "dfs":
-                run.branches(nodes)
-            elif rows <= opts.handoff_rows:
+            if rows <= opts.handoff_rows:
                 run.subtrees(nodes)
             else:
                 run.levels(run.handed_off(nodes), 1, wtx, "hybrid")
@@ -298,7 +339,7 @@ def mine_segments(df: DataFrame, segment: str, w: Sequence[str], thr: Thresholds
         weight = batch[["w_pos", "w_neg"]].to_numpy(np.int64)
         npos, nneg = weight.sum(0).tolist()
         r = M.resolve(thr, npos + nneg, npos)
-        got = mine_subtree(has, weight, (), list(range(m)), r.base, float("inf"), r.minsup, r.minconf, r.imp, r.max_len, "loss_desc", frozenset({"sup", "conf", "imp_a", "imp_b"}))
+        got = mine_subtree(ArrayRows(has, weight), (), list(range(m)), r.base, float("inf"), r.minsup, r.minconf, r.imp, r.max_len, "loss_desc", frozenset({"sup", "conf", "imp_a", "imp_b"}))
         rows = []
         for items, p, q, _ in got:
             best = r.base

@@ -119,6 +119,8 @@ def shared_folder(spark: SparkSession) -> str:
     """The folder that the cluster shares; one of our own only where none is set."""
     path = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not path:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         path = f"file://{tempfile.mkdtemp(prefix='leanrules-')}"
         spark.sparkContext.setCheckpointDir(path)
     return path.rstrip("/")
@@ -129,7 +131,17 @@ def stored(df: DataFrame, tag: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
+
+
+def released(df: DataFrame) -> None:
+    """Deletes a stored table that nothing reads any more."""
+    context = df.sparkSession.sparkContext
+    path = context._jvm.org.apache.hadoop.fs.Path(df.stored_at) if getattr(df, "stored_at", None) else None
+    if path:
+        path.getFileSystem(context._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def words(prefix: str, count: int) -> list[str]:

@@ -421,7 +421,7 @@ _VARIANTS: dict[str, MineOptions] = {
     "refine_naive": MineOptions(refine="naive"),
 }
 for _v, _opts in _VARIANTS.items():
-    add_mine(f"mine_{_v}", LINE12, Thresholds(mincov=0.5 if _v == "dfs" else COV, minimp=0.02), _opts)
+    add_mine(f"mine_{_v}", LINE12, Thresholds(mincov=COV, minimp=0.02), _opts)
 
 
 # --- refinement -----------------------------------------------------------------------------------------------------
@@ -437,7 +437,7 @@ _FREQ = power_set(LINE12) + f",\nf AS (SELECT * FROM ps WHERE s > 0 AND pos >= {
 add("r_peer_filter", lambda spark, d: _result(drop_by_peers(_frequent_rules(spark, d), 0.02), "s", "pos", "neg"), _FREQ + "\nSELECT s, pos, neg FROM f WHERE NOT EXISTS (SELECT 1 FROM f b WHERE (f.s & b.s) = b.s AND b.s <> f.s AND f.conf - b.conf < 0.02)")
 add("r_search_filter", lambda spark, d: _result(drop_by_search(_frequent_rules(spark, d), LINE12.wtx(spark, d), 0.02), "s", "pos", "neg"), frequent(LINE12, COV).replace("\nSELECT s, pos, neg FROM ps WHERE", ",\nmx AS (SELECT a.s, max(b.conf) AS best FROM ps a JOIN ps b ON (a.s & b.s) = b.s AND a.s <> b.s GROUP BY a.s)\nSELECT s, pos, neg FROM ps JOIN mx USING (s) WHERE conf - best >= 0.02 AND"))
 _EXACT = improvements(LINE12) + f"\nSELECT s, improvement, best AS best_sub_conf FROM imp WHERE s > 0 AND pos >= {minsup(COV)}"
-add("r_exact_improvement", lambda spark, d: _result(refine_rules(_frequent_rules(spark, d), LINE12.wtx(spark, d), shortcut=0), "s", "improvement", "best_sub_conf"), _EXACT)
+add("r_exact_improvement", lambda spark, d: _result(refine_rules(_frequent_rules(spark, d), LINE12.wtx(spark, d), rows_in_task=0), "s", "improvement", "best_sub_conf"), _EXACT)
 add("r_naive", lambda spark, d: _result(refine_naive(_frequent_rules(spark, d), LINE12.wtx(spark, d)), "s", "improvement", "best_sub_conf"), _EXACT)
 _ANY = (1, 66, 129, 514, 1024, 3075, 96, 2081)
 

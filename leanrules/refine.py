@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -46,11 +48,6 @@ def drop_by_peers(rules: DataFrame, minimp: float) -> DataFrame:
     return rules.join(worse, words("s", n), "left_anti")
 
 
-def _subset_count(rules: DataFrame, n: int) -> int:
-    size = sum((F.bit_count(F.col(c)) for c in words("s", n)), F.lit(0))
-    return int(rules.agg(F.sum(F.pow(F.lit(2.0), size.cast("double")))).first()[0] or 0)
-
-
 def _with_base(rules: DataFrame, wtx: DataFrame) -> DataFrame:
     r = wtx.agg(F.sum("w_pos").alias("p"), F.sum("w_neg").alias("q")).first()
     p, q = int(r.p or 0), int(r.q or 0)
@@ -77,21 +74,27 @@ def _fold(items: Column, k: int) -> Column:
     return F.aggregate(items, F.lit(0).cast("bigint"), lambda a, i: F.when(F.floor(i / BITS) == k, a.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("bigint"), F.pmod(i, F.lit(BITS)).cast("int")))).otherwise(a))
 
 
-def refine_rules(rules: DataFrame, wtx: DataFrame, minimp: float | None = None, shortcut: int = 200_000_000) -> DataFrame:
+SUBSETS = "subsets_counted"
+
+
+def refine_rules(rules: DataFrame, wtx: DataFrame, minimp: float | None = None, rows_in_task: int = 1_000_000, exact: bool = True, with_cost: bool = False) -> DataFrame:
     """Adds improvement, best_sub (shortest, then least, among ties) and best_sub_conf; with minimp, drops rules as soon as they fall below it.
 
-    Subsets are visited size by size, each from its prefix in item order. A subset of rule r below prefix t has pos at most that of t and neg at least that of r, so the
-    pair (r, t) is followed only while pos(t) / (pos(t) + neg(r)) beats the best confidence seen for r. Where all subsets are few, they are counted at once.
+    A search of sub-rules: subsets are visited size by size, each from its prefix in item order. A subset of rule r below prefix t has pos at most that of t and neg at least that of r, so the
+    pair (r, t) is followed only while pos(t) / (pos(t) + neg(r)) can change what is asked: exact, the best confidence seen for r; else, whether r beats its sub-rules by minimp, and the improvement returned is only a bound.
+    with_cost: adds the number of subsets that were counted for the rule. While the masks are at most rows_in_task, each task searches some of the rules over all masks; beyond that, the
+    search goes size by size over all rules, with the rows in tables.
     """
     n = word_count(rules, "s")
     rules = stored(rules, "rules-in")
+    extra = [F.lit(None).cast("bigint").alias(SUBSETS)] * with_cost
     if rules.isEmpty():
-        return rules.select("*", F.lit(None).cast("double").alias("improvement"), F.lit(None).cast("array<int>").alias("best_sub"), F.lit(None).cast("double").alias("best_sub_conf"))
+        return rules.select("*", F.lit(None).cast("double").alias("improvement"), F.lit(None).cast("array<int>").alias("best_sub"), F.lit(None).cast("double").alias("best_sub_conf"), *extra)
+    if wtx.count() <= rows_in_task:
+        return _refine_in_tasks(rules, wtx, minimp, exact, with_cost)
     margin = -1e300 if minimp is None else minimp - SLACK
-    if _subset_count(rules, n) * wtx.count() <= shortcut:
-        return stored(refine_naive(rules, wtx).where(F.col("improvement") >= margin), "rules-out")
     items = used_items(rules)
-    state = _with_base(rules, wtx).withColumn("conf", ratio(F.col("pos"), F.col("neg"))).withColumn("best_conf", F.col("base")).withColumn("best_sub", F.array().cast("array<int>"))
+    state = _with_base(rules, wtx).withColumn("conf", ratio(F.col("pos"), F.col("neg"))).withColumn("best_conf", F.col("base")).withColumn("best_sub", F.array().cast("array<int>")).withColumn(SUBSETS, F.lit(0).cast("bigint"))
     floor = F.coalesce(F.col("z0"), F.lit(0.0)) if "z0" in rules.columns else F.lit(0.0)
     state = stored(state.withColumn("floor", floor).drop("base"), "refine-state")
     of = item_array(_cols("s", n), items)
@@ -104,22 +107,75 @@ def refine_rules(rules: DataFrame, wtx: DataFrame, minimp: float | None = None,
         sets = level.select(*[F.col(a).alias(b) for a, b in zip(words("t", n), words("s", n), strict=True)]).distinct()
         counts = stored(count_sets(wtx, sets), "refine-counts").select(*[F.col(a).alias(b) for a, b in zip(words("s", n), words("t", n), strict=True)], F.col("pos").alias("t_pos"), F.col("neg").alias("t_neg"))
         seen = level.join(counts, words("t", n))
-        best = seen.groupBy(*words("s", n)).agg(F.min(F.struct((-ratio(F.col("t_pos"), F.col("t_neg"))).alias("c"), F.col("sub").alias("sub"))).alias("best"))
+        best = seen.groupBy(*words("s", n)).agg(F.min(F.struct((-ratio(F.col("t_pos"), F.col("t_neg"))).alias("c"), F.col("sub").alias("sub"))).alias("best"), F.count("*").alias("counted"))
         state = state.join(best, words("s", n), "left")
         better = F.coalesce(-F.col("best.c") > F.col("best_conf"), F.lit(False))
-        state = state.withColumn("best_sub", F.when(better, F.col("best.sub")).otherwise(F.col("best_sub"))).withColumn("best_conf", F.when(better, -F.col("best.c")).otherwise(F.col("best_conf"))).drop("best")
+        state = state.withColumn("best_sub", F.when(better, F.col("best.sub")).otherwise(F.col("best_sub"))).withColumn("best_conf", F.when(better, -F.col("best.c")).otherwise(F.col("best_conf"))).withColumn(SUBSETS, F.col(SUBSETS) + F.coalesce("counted", F.lit(0))).drop("best", "counted")
         state = stored(state.where(F.col("conf") - F.col("best_conf") >= margin), "refine-state")
-        open_ = seen.join(state.select(*words("s", n), F.col("neg").alias("r_neg"), "best_conf", "floor"), words("s", n))
+        open_ = seen.join(state.select(*words("s", n), "conf", F.col("neg").alias("r_neg"), "best_conf", "floor"), words("s", n))
         cap = F.col("t_pos") / (F.col("t_pos") + F.col("r_neg"))
-        open_ = open_.where((F.col("t_pos") > 0) & (cap > F.col("best_conf")) & (cap >= F.col("floor")) & (F.size("sub") + 1 < F.size("of")))
+        useful = (cap > F.col("best_conf")) & (cap >= F.col("floor")) if exact else F.col("conf") - cap < margin + 2 * SLACK
+        open_ = open_.where((F.col("t_pos") > 0) & useful & (F.size("sub") + 1 < F.size("of")))
         grown = open_.select(*words("s", n), "of", "sub", F.explode(F.filter(F.sequence(F.lit(0), F.size("of") - 1), lambda j: j > F.col("last"))).alias("last"))
         pairs = grown.select(*words("s", n), "of", "last", F.concat("sub", F.array(F.get("of", F.col("last")))).alias("sub"))
-    return state.select(*rules.columns, (F.col("conf") - F.col("best_conf")).alias("improvement"), "best_sub", F.col("best_conf").alias("best_sub_conf"))
+    return state.select(*rules.columns, (F.col("conf") - F.col("best_conf")).alias("improvement"), "best_sub", F.col("best_conf").alias("best_sub_conf"), *[SUBSETS] * with_cost)
+
+
+def _refine_in_tasks(rules: DataFrame, wtx: DataFrame, minimp: float | None, exact: bool, with_cost: bool) -> DataFrame:
+    """The search of sub-rules, some rules in each task, over masks whose number has been checked; subsets that rules of a task share are counted once."""
+    n = word_count(rules, "s")
+    table = wtx.select(*words("w", n), "w_pos", "w_neg").toArrow()
+    sent = wtx.sparkSession.sparkContext.broadcast([c.to_numpy() for c in table.columns])
+    margin = -1e300 if minimp is None else minimp - SLACK
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        w, weights = sent.value[:n], np.stack(sent.value[n:], 1).reshape(-1, 2)
+        base_pos, base_neg = weights.sum(0).tolist()
+        base = base_pos / (base_pos + base_neg) if base_pos + base_neg else float("nan")
+        has: dict[int, np.ndarray] = {}
+        counted: dict[tuple[int, ...], tuple[int, int]] = {}
+        for frame in frames:
+            keep = []
+            for at, row in enumerate(frame[[*words("s", n), "pos", "neg", "z0"]].itertuples(index=False) if "z0" in frame else ((*r, 0.0) for r in frame[[*words("s", n), "pos", "neg"]].itertuples(index=False))):
+                items = [k * BITS + b for k in range(n) for b in range(BITS) if row[k] >> b & 1]
+                for i in items:
+                    if i not in has:
+                        has[i] = (w[i // BITS] >> (i % BITS)) & 1 == 1
+                total, r_neg, floor = row[n] + row[n + 1], row[n + 1], 0.0 if row[n + 2] is None else row[n + 2]
+                conf = row[n] / total if total else float("nan")
+                best, best_sub, cost = base, [], 0
+                level = [((i,), k, has[i]) for k, i in enumerate(items)] if len(items) > 1 else []
+                while level and not conf - best < margin:
+                    below = []
+                    for sub, last, rows in level:
+                        cost += 1
+                        if sub not in counted:
+                            if len(counted) >= 1_000_000:
+                                counted.clear()
+                            counted[sub] = tuple(weights[rows].sum(0).tolist())
+                        p, q = counted[sub]
+                        if p + q and p / (p + q) > best:
+                            best, best_sub = p / (p + q), list(sub)
+                        if p and len(sub) + 1 < len(items):
+                            below.append((p / (p + r_neg), sub, last, rows))
+                    # caps are held against the best of the whole size, so that what is visited does not depend on the order within it
+                    useful = (lambda cap: cap > best and cap >= floor) if exact else (lambda cap: conf - cap < margin + 2 * SLACK)  # noqa: B023
+                    level = [((*sub, items[k]), k, rows & has[items[k]]) for cap, sub, last, rows in below if useful(cap) for k in range(last + 1, len(items))]
+                if not conf - best < margin:
+                    keep.append((at, conf - best, best_sub, best, cost))
+            out = frame.iloc[[k[0] for k in keep]].copy()
+            out["improvement"], out["best_sub"], out["best_sub_conf"] = [k[1] for k in keep], [k[2] for k in keep], [k[3] for k in keep]
+            if with_cost:
+                out[SUBSETS] = [k[4] for k in keep]
+            yield out
+
+    kinds = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in rules.schema), "improvement double, best_sub array<int>, best_sub_conf double", *[f"{SUBSETS} bigint"] * with_cost])
+    return stored(rules.repartition(*words("s", n)).mapInPandas(run, kinds), "rules-out")
 
 
 def drop_by_search(rules: DataFrame, wtx: DataFrame, minimp: float) -> DataFrame:
     """Removes every rule whose improvement is below minimp; the counts that prove it come from a search of sub-rules."""
-    return refine_rules(drop_by_peers(rules, minimp - SLACK), wtx, minimp).select(*rules.columns)
+    return refine_rules(drop_by_peers(rules, minimp - SLACK), wtx, minimp, exact=False).select(*rules.columns)
 
 
 def annotate_rules(rules: DataFrame, wtx: DataFrame) -> DataFrame:
