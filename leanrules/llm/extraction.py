@@ -1,21 +1,26 @@
 """Main text of web pages.
 
 A page is read into blocks (runs of text between block-level tags), each with a role: `body` inside the page's article, `aside`
-inside menus, headers, footers, sidebars, notices, adverts, forms and comments, `open` elsewhere. The text that is not an article's own is concatenated to a token stream
-for each page, and all suffixes of a host's streams are put in order. Suffixes that agree on their first `span` tokens stand together there; where such a run comes from
-`least` pages and a `share` of the host's pages, its tokens are covered. A page with an article gives the article's blocks; any other page gives its open blocks but for those that are wholly in covered runs of LONG tokens or more, so all else stays.
+inside menus, headers, footers, sidebars, notices, adverts, forms and comments, `open` elsewhere. The tokens of all its blocks, the article's included, are the page's stream, and all suffixes of a host's streams are
+put in order. Suffixes that agree on their first `span` tokens stand together there; where such a run comes from
+`least` pages and a `share` of the host's pages, its tokens are covered. A block that is wholly in covered runs of LONG tokens or more is boilerplate and goes, inside an article and outside. Of what is left a page with an article gives the
+article's blocks, any other page its open blocks; if a page's article is covered to the last block, the page is one of many copies and keeps it.
 
 The order is only needed as far as `span` tokens, so suffixes are grouped by host and leading tokens: an aggregate with map-side combining, in which a host with a third of all
 pages is no heavier than others. Pages are counted by sketches of their text outside menus and the like (least hashes, two of them, either of which must show enough pages): copies and near copies
 have the same sketch but for chance, so they count as one page and do not make their text boilerplate.
 
-Defined results: a null or empty html gives the empty text; null urls share one host; repeated rows each get their text; markup without text gives the empty text.
+Roles come from elements and ARIA roles; class and id names count outside an article only, but for names of adverts, sharing, comments and the like on containers, never on paragraphs, headings or list items. An inline element that is no text of the page is
+left out without parting the paragraph around it.
+
+Defined results: a null or empty html gives the empty text; null urls share one host; a very long page is read whole, elements nested to any depth; pages with one text (ties, repeated rows) each get it; markup without text gives the empty text; an empty table gives no rows; further columns are not read.
 """
 
 from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,7 +37,7 @@ LONG = 10
 
 # Element names of HTML by what they do here.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style textarea title noscript template iframe xmp noembed noframes svg math object canvas audio video select".split())
+RAW = frozenset("script style textarea title noscript template iframe xmp noembed noframes svg object canvas audio video select".split())
 BLOCK = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol p pre search section summary table tbody td tfoot th thead tr ul".split())
 CHROME_TAGS = frozenset("nav footer aside form menu dialog button head search fieldset label".split())
 CHROME_ROLES = frozenset("navigation banner contentinfo complementary search dialog alert alertdialog menu menubar form toolbar".split())
@@ -40,6 +45,9 @@ CHROME_WORDS = frozenset(
     "ad ads adsense advert adverts advertisement advertising advertorial sponsor sponsored sponsors promo promos promotion banner banners cookie cookies consent gdpr notice notices notification notifications alert newsletter subscribe subscription signup login "
     "sidebar sidebars menu menus nav navbar navigation breadcrumb breadcrumbs footer masthead topbar toolbar comment comments disqus respond replies reply reader share sharing social related recommended recommendations popup modal overlay widget widgets pagination pager skip toc form search hidden noprint".split()
 )
+#: The words of these that make a container chrome inside an article too.
+INNER_WORDS = frozenset("ad ads adsense advert adverts advertisement advertising sponsored sponsors promo cookie cookies consent gdpr newsletter subscribe disqus comment comments respond replies share sharing social related recommended recommendations".split())
+TEXT_TAGS = frozenset("p h1 h2 h3 h4 h5 h6 li dd dt td th pre blockquote figcaption".split())
 #: Class names in which such a word does not make an element chrome.
 CONTENT_WORDS = frozenset("article articlebody post entry story content main body text".split())
 CLOSES_P = BLOCK - {"html", "body"}
@@ -63,7 +71,7 @@ def _chrome(tag: str, attributes: str, in_article: bool) -> bool:
         if name in ("class", "id"):
             for one in value.split():
                 words = {w.lower() for w in NAME_WORDS.findall(one)}
-                if words & CHROME_WORDS and not (words & CONTENT_WORDS and not words & {"comment", "comments", "ad", "ads", "related", "share", "sidebar", "footer", "nav", "notice", "newsletter"}):
+                if words & (INNER_WORDS if in_article else CHROME_WORDS) and not (in_article and tag in TEXT_TAGS) and not (words & CONTENT_WORDS and not words & {"comment", "comments", "ad", "ads", "related", "share", "sidebar", "footer", "nav", "notice", "newsletter"}):
                     return True
                 if "header" in words and not in_article and words & {"site", "page", "top", "global", "main"}:
                     return True
@@ -92,8 +100,10 @@ def page_blocks(page: str) -> list[tuple[str, int, int, bool]]:
     """(text, container, which container, chrome) of each block in page order; references are decoded and white space is single."""
     out: list[tuple[str, int, int, bool]] = []
     parts: list[str] = []
-    stack: list[tuple[str, bool, int, int]] = []  # open elements: name, chrome, container, which
+    stack: list[tuple[str, bool | None, int, int]] = []  # open elements: name, chrome (None: left out inline), container, which
     chrome, level, which, made = False, 0, 0, 0
+    opened: Counter[str] = Counter()
+    skipped = 0  # open inline elements whose text is left out
 
     def flush() -> None:
         if parts:
@@ -104,18 +114,26 @@ def page_blocks(page: str) -> list[tuple[str, int, int, bool]]:
 
     def pop_to(k: int) -> None:
         nonlocal chrome, level, which
+        nonlocal skipped
         flush()
+        cut(k)
+        chrome, level, which = next(((c, l, w) for _, c, l, w in reversed(stack) if c is not None), (False, 0, 0))
+
+    def cut(k: int) -> None:
+        nonlocal skipped
+        for element in stack[k:]:
+            opened[element[0]] -= 1
+            skipped -= element[1] is None
         del stack[k:]
-        chrome, level, which = (stack[-1][1], stack[-1][2], stack[-1][3]) if stack else (False, 0, 0)
 
     at, n = 0, len(page)
     find = TAG.search
     while at < n:
         m = find(page, at)
         if not m:
-            parts.append(page[at:])
+            parts.append("" if skipped else page[at:])
             break
-        if m.start() > at:
+        if m.start() > at and not skipped:
             parts.append(page[at : m.start()])
         at = m.end()
         tag = m[2]
@@ -125,11 +143,13 @@ def page_blocks(page: str) -> list[tuple[str, int, int, bool]]:
         if m[1]:
             if tag == "br":
                 parts.append(" ")
-            for k in range(len(stack) - 1, -1, -1):
+            for k in range(len(stack) - 1, -1, -1) if opened[tag] else ():
                 if stack[k][0] == tag:
-                    if tag in BLOCK or stack[k][1] != (stack[k - 1][1] if k else False):
+                    if tag in BLOCK:
                         pop_to(k)
                     else:
+                        opened[tag] -= 1
+                        skipped -= stack[k][1] is None
                         del stack[k]
                     break
                 if stack[k][0] in ("article", "main", "body") and tag not in ("article", "main", "body", "html"):
@@ -152,7 +172,7 @@ def page_blocks(page: str) -> list[tuple[str, int, int, bool]]:
         block = tag in BLOCK
         if block:
             flush()
-            if tag in CLOSES_P:
+            if tag in CLOSES_P and stack:
                 for k in range(len(stack) - 1, -1, -1):
                     if stack[k][0] == "p" or stack[k][0] == tag == "li" or stack[k][0] == tag and tag in ("dt", "dd", "tr", "td", "th"):
                         pop_to(k)
@@ -160,9 +180,12 @@ def page_blocks(page: str) -> list[tuple[str, int, int, bool]]:
                     if stack[k][0] in BLOCK:
                         break
         is_chrome = chrome or _chrome(tag, attributes, level > 1)
-        if not block and is_chrome == chrome:
-            if tag not in ("b", "i", "a", "em", "strong", "span", "font", "u", "small", "code") and len(stack) < 400:
-                stack.append((tag, chrome, level, which))
+        if not block:
+            aside = is_chrome and not chrome
+            if aside or tag not in ("b", "i", "a", "em", "strong", "font", "u", "small", "code"):
+                stack.append((tag, None if aside else chrome, level, which))
+                opened[tag] += 1
+                skipped += aside
             continue
         flush()
         kind = 0 if is_chrome else _container(tag, attributes)
@@ -171,12 +194,13 @@ def page_blocks(page: str) -> list[tuple[str, int, int, bool]]:
             level, which = kind, made
         chrome = is_chrome
         stack.append((tag, chrome, level, which))
+        opened[tag] += 1
     flush()
     return out
 
 
-def chosen(blocks: list[tuple[str, int, int, bool]]) -> tuple[list[str], list[str]]:
-    """(the article's blocks, or none if the page has no article, and the stream of what is not the article's)."""
+def in_article(blocks: list[tuple[str, int, int, bool]]) -> list[bool]:
+    """Of each block whether it is the article's; none is if the page has no article."""
     sizes: dict[int, int] = {}
     best = max((level for _, level, _, chrome in blocks if level and not chrome), default=0)
     for text, level, which, chrome in blocks:
@@ -185,14 +209,12 @@ def chosen(blocks: list[tuple[str, int, int, bool]]) -> tuple[list[str], list[st
     most = max(sizes.values(), default=0)
     # of several articles, teasers are left out
     keep = {w for w, s in sizes.items() if s >= most / 3}
-    body = [t for t, level, which, chrome in blocks if best and level == best and which in keep and not chrome]
-    rest = [t for t, level, which, chrome in blocks if not (best and level == best and which in keep and not chrome)]
-    return body, rest
+    return [bool(best) and level == best and which in keep and not chrome for _, level, which, chrome in blocks]
 
 
-def _windows(rest: list[str], span: int) -> np.ndarray:
+def _windows(blocks: list[str], span: int) -> np.ndarray:
     """A hash of the `span` tokens from each place of the stream on; a stream of fewer tokens has one for all."""
-    tokens = " ".join(rest).split()
+    tokens = " ".join(blocks).split()
     if not tokens:
         return np.empty(0, np.uint64)
     h = np.array([xxhash.xxh3_64_intdigest(t.encode("utf-8", "replace")) for t in tokens], np.uint64)
@@ -213,22 +235,23 @@ def _sketches(blocks: list[tuple[str, int, int, bool]], same: int, span: int) ->
 
 def settled(blocks: list[tuple[str, int, int, bool]], covered: list[int] | None, span: int) -> tuple[str, int]:
     """(main text, covered tokens). covered: places of the stream from which span tokens are found on enough pages."""
-    body, rest = chosen(blocks)
-    sizes = [len(t.split()) for t in rest]
+    sizes = [len(text.split()) for text, *_ in blocks]
     mark = np.zeros(sum(sizes) + span, bool)
     for at in covered or ():
         mark[at : at + span] = True
     hits = int(mark.sum())
-    if body:
-        return "\n\n".join(body), hits
     # what short runs cover is no boilerplate
     edges = np.flatnonzero(np.diff(np.r_[False, mark, False]))
     for a, z in zip(edges[::2], edges[1::2], strict=True):
         if z - a < LONG:
             mark[a:z] = False
     ends = np.cumsum([0, *sizes])
-    out = [text for (text, _, _, chrome), a, z in zip(blocks, ends, ends[1:], strict=False) if not chrome and not (z > a and mark[a:z].all())]
-    return "\n\n".join(out), hits
+    fresh = [not (z > a and mark[a:z].all()) for a, z in zip(ends, ends[1:], strict=False)]
+    body = in_article(blocks)
+    if any(body):
+        kept = [text for (text, *_), own, new in zip(blocks, body, fresh, strict=True) if own and new]
+        return "\n\n".join(kept or [text for (text, *_), own in zip(blocks, body, strict=True) if own]), hits
+    return "\n\n".join(text for (text, _, _, chrome), new in zip(blocks, fresh, strict=True) if new and not chrome), hits
 
 
 def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", span: int = 6, broadcast_rows: int = 1_000_000, least: int = 3, share: float = 0.25) -> DataFrame:
@@ -244,7 +267,7 @@ def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
             for text, p, h, s in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 blocks = page_blocks(text)
                 # the host goes into the key, so that one number names a host's leading tokens; place -1 stands for the page itself
-                w = mixed(_windows(chosen(blocks)[1], span) ^ np.uint64(h & 0xFFFFFFFFFFFFFFFF)).view(np.int64)
+                w = mixed(_windows([t for t, *_ in blocks], span) ^ np.uint64(h & 0xFFFFFFFFFFFFFFFF)).view(np.int64)
                 lead.append(np.r_[h, w])
                 at.append(np.arange(-1, len(w), dtype=np.int32))
                 for column, value in zip((page, hosts, s0, s1), (p, h, *_sketches(blocks, s, span)), strict=True):

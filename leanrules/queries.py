@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 from functools import partial
 
@@ -17,7 +18,7 @@ from .border import best_conf_curve, mine_border, pareto
 from .counting import count_level
 from .fixtures import ALL12, DOC12, DUCK_STAR, EMB12, GROCERY, LINE12, MULTI10, QUALITY8, WIDE_ATTRS, WIDE_TARGET, Fixture, embed_signs, event_sessions, grocery, order_baskets, wide_rows
 from .mine import attribute_items, mine_masks, mine_rules, mine_segments, pair_counts, single_counts
-from .model import AntiMonotone, MineOptions, Resolved, Thresholds, stored
+from .model import AntiMonotone, MineOptions, NodeLimit, Resolved, Thresholds, stored
 from .oracle import frequent, improvements, lean, minsup, power_set
 from .refine import annotate_rules, drop_by_peers, drop_by_search, explain_rule, ratio, refine_naive, refine_rules, simplify_rules
 
@@ -112,11 +113,13 @@ def m_rank_agree(spark: SparkSession, sf_dir: str) -> DataFrame:
     x = sets.select("s", (p / (p + q)).alias("c"), M.lift(p, q, F.lit(n), F.lit(npos)).alias("l"), F.coalesce(M.conviction(p, q, F.lit(n), F.lit(npos)), F.lit(float("inf"))).alias("v"))
     y = x.toDF("s2", "c2", "l2", "v2")
     eps = 1e-12
-    bad = x.crossJoin(F.broadcast(y)).where((F.col("c") > F.col("c2") + eps) & ((F.col("l") <= F.col("l2")) | (F.col("v") <= F.col("v2"))))
-    return bad.agg(F.count("*").alias("disagreements"))
+    pairs = x.crossJoin(F.broadcast(y)).where(F.col("c") > F.col("c2") + eps)  # 78 sets of one or two of 12 items
+    return pairs.agg(F.count("*").alias("pairs"), F.count_if((F.col("l") <= F.col("l2")) | (F.col("v") <= F.col("v2"))).alias("disagreements"))
 
 
-add("m_rank_agree", m_rank_agree, "SELECT CAST(0 AS BIGINT) AS disagreements")
+add("m_rank_agree", m_rank_agree, power_set(LINE12) + """,
+x AS (SELECT s, conf AS c, pos * CAST(n AS DOUBLE) / ((pos + neg) * npos) AS l, CASE WHEN neg > 0 THEN (n - npos) * CAST(pos + neg AS DOUBLE) / (n * neg) ELSE 'infinity'::DOUBLE END AS v FROM ps, tot WHERE bit_count(s) BETWEEN 1 AND 2 AND pos + neg > 0)
+SELECT count(*) AS pairs, count(*) FILTER (WHERE a.l <= b.l OR a.v <= b.v) AS disagreements FROM x a JOIN x b ON a.c > b.c + 1e-12""")
 
 
 def m_lift_gain(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -291,19 +294,24 @@ def b_soundness(spark: SparkSession, sf_dir: str) -> DataFrame:
     n = _nodes_z(spark, sf_dir).select("s", "p", "ext", B.conf_cap(F.col("p"), F.col("y")).alias("ucap"), B.imp_cap(F.col("p"), F.col("y"), F.col("z"), F.col("beta"), F.lit(_MS)).alias("icap"))
     r = A.brute_improvement(power(spark, sf_dir)).where(f"pos >= {_MS}").select(F.col("s").alias("r"), "pos", F.col("conf").alias("c"), "improvement")
     pairs = n.join(F.broadcast(r), (F.col("r").bitwiseAND(F.col("s")) == F.col("s")) & (F.col("r") != F.col("s")) & (F.col("r").bitwiseAND(F.bitwise_not(F.col("s").bitwiseOR(F.col("ext")))) == 0))
-    return pairs.agg(F.count_if(F.col("c") > F.col("ucap") + 1e-12).alias("conf"), F.count_if(F.col("improvement") > F.col("icap") + 1e-12).alias("imp"), F.count_if(F.col("pos") > B.sup_cap(F.col("p"))).alias("sup"))
+    return pairs.agg(F.count("*").alias("pairs"), F.count_if(F.col("c") > F.col("ucap") + 1e-12).alias("conf"), F.count_if(F.col("improvement") > F.col("icap") + 1e-12).alias("imp"), F.count_if(F.col("pos") > B.sup_cap(F.col("p"))).alias("sup"))
 
 
-add("b_soundness", b_soundness, "SELECT CAST(0 AS BIGINT) AS conf, CAST(0 AS BIGINT) AS imp, CAST(0 AS BIGINT) AS sup")
+add("b_soundness", b_soundness, _DUCK_NODES + f""",
+mx AS (SELECT a.s, max(b.conf) AS best FROM ps a JOIN ps b ON (a.s & b.s) = b.s AND a.s <> b.s GROUP BY a.s),
+rule AS (SELECT ps.s AS r, pos, conf, conf - best AS improvement FROM ps JOIN mx USING (s) WHERE pos >= {_MS} AND ps.s > 0),
+capped AS (SELECT node.s, node.p, node.ext, {_CAP} AS ucap, z, y, beta, CASE WHEN beta IS NULL THEN CAST(p AS DOUBLE) ELSE least(greatest(sqrt(CAST(y AS DOUBLE) * y + CAST(y AS DOUBLE) * beta), {_MS}), p) END AS x FROM node JOIN chain USING (s)),
+both_ AS (SELECT *, least(ucap - z, CASE WHEN beta IS NULL THEN ucap WHEN x <= 0 OR beta = 0 THEN 0 ELSE x / (x + y) - x / (x + y + beta) END) AS icap FROM capped)
+SELECT count(*) AS pairs, count(*) FILTER (WHERE rule.conf > ucap + 1e-12) AS conf, count(*) FILTER (WHERE improvement > icap + 1e-12) AS imp, count(*) FILTER (WHERE pos > p) AS sup FROM both_ JOIN rule ON (r & both_.s) = both_.s AND r <> both_.s AND (r & ~(both_.s | ext)) = 0""")
 
 
 def b_peer_tighten(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """beta and z over all sets of one item less, as peers give them; sound against all subsets."""
-    ps = power(spark, sf_dir)
-    each = ps.where("s > 0").select("s", "neg", F.explode(F.filter(F.sequence(F.lit(0), F.lit(11)), lambda i: F.call_function("shiftright", F.col("s"), i).bitwiseAND(F.lit(1).cast("bigint")) == 1)).alias("i"))
-    less = F.col("s").bitwiseAND(F.bitwise_not(F.call_function("shiftleft", F.lit(1).cast("bigint"), F.col("i"))))
-    got = each.withColumn("u", less).join(ps.select(F.col("s").alias("u"), F.col("neg").alias("un"), F.col("conf").alias("uc")), "u")
-    return got.groupBy("s").agg(F.min(F.col("un") - F.col("neg")).alias("beta"), F.max("uc").alias("z"))
+    """beta and z of all sets after the operator has seen all sets of one item less as peers; the sets come without a tree's own beta and z."""
+    ps = power(spark, sf_dir).withColumnRenamed("s", "s0")
+    none = F.lit(None).cast("bigint")
+    children = ps.where("s0 > 0").select("s0", "neg", none.alias("beta"), F.lit(0.0).alias("z"), F.lit(0.0).alias("z0"))
+    counted = ps.select("s0", "pos", "neg", F.lit(0.0).alias("z"))
+    return Fr.tighten_from_peers(children, counted, list(range(12))).select(F.col("s0").alias("s"), "beta", "z")
 
 
 add("b_peer_tighten", b_peer_tighten, power_set(LINE12) + "\nSELECT a.s, min(b.neg - a.neg) AS beta, max(b.conf) AS z FROM ps a JOIN ps b ON (a.s & b.s) = b.s AND bit_count(a.s) = bit_count(b.s) + 1 GROUP BY a.s")
@@ -539,9 +547,9 @@ def wide_wtx(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, list[str]]:
     return stored(E.compact(E.encode_masks(rows, list(items.values()), F.col("t"))), "wtx-wide"), list(items)
 
 
-def w_wide(spark: SparkSession, sf_dir: str, max_len: int, minimp: float = IMP, mincov: float = 0.05) -> DataFrame:
+def w_wide(spark: SparkSession, sf_dir: str, max_len: int | None = None, minimp: float = IMP, mincov: float = 0.05, minconf: float | None = None) -> DataFrame:
     wtx, labels = wide_wtx(spark, sf_dir)
-    got = mine_masks(wtx, len(labels), Thresholds(mincov=mincov, minimp=minimp, max_len=max_len), labels=labels).rules
+    got = mine_masks(wtx, len(labels), Thresholds(mincov=mincov, minimp=minimp, max_len=max_len, minconf=minconf), labels=labels).rules
     return got.select(F.array_join(F.array_sort(F.split("labels", " & ")), " & ").alias("rule"), "pos", "neg", "confidence", "improvement")
 
 
@@ -569,6 +577,8 @@ r3 AS (SELECT q.i || ' & ' || q.j || ' & ' || q.k AS rule, q.pos, q.neg, q.pos /
     return base + "\n" + out.format("(SELECT rule, pos, neg, conf, best FROM r1 UNION ALL SELECT rule, pos, neg, conf, best FROM r2 UNION ALL SELECT rule, pos, neg, conf, best FROM r3)")
 
 
+add("w_wide", w_wide)
+add("w_wide_minconf", partial(w_wide, minimp=0.0002, minconf=0.5))
 add("w_wide_len2", partial(w_wide, max_len=2), _wide_sql(2, IMP))
 add("w_wide_len3", partial(w_wide, max_len=3, minimp=0.02, mincov=0.2), _wide_sql(3, 0.02, 0.2))
 
@@ -579,9 +589,9 @@ def _basket_items(spark: SparkSession, sf_dir: str, target: str) -> tuple[DataFr
     return rows, {i: F.array_contains("items", i) for i in names if i != target}
 
 
-def w_orders_baskets(spark: SparkSession, sf_dir: str) -> DataFrame:
+def w_orders_baskets(spark: SparkSession, sf_dir: str, max_len: int | None = None) -> DataFrame:
     rows, items = _basket_items(spark, sf_dir, "brand=Brand#11")
-    got = mine_rules(rows, F.array_contains("items", "brand=Brand#11"), items, Thresholds(mincov=0.05, minimp=0.002, max_len=2)).rules
+    got = mine_rules(rows, F.array_contains("items", "brand=Brand#11"), items, Thresholds(mincov=0.05, minimp=0.002, max_len=max_len)).rules
     return got.select(F.array_join(F.array_sort(F.split("labels", " & ")), " & ").alias("rule"), "pos", "neg", "confidence", "improvement")
 
 
@@ -593,13 +603,14 @@ c2 AS (SELECT a.i AS i, b.i AS j, count(*) FILTER (WHERE a.t) AS pos, count(*) F
 r1 AS (SELECT i AS rule, pos, neg, pos / CAST(pos + neg AS DOUBLE) AS conf, npos / CAST(n AS DOUBLE) AS best FROM c1, tot),
 r2 AS (SELECT c2.i || ' & ' || c2.j AS rule, c2.pos, c2.neg, c2.pos / CAST(c2.pos + c2.neg AS DOUBLE) AS conf, greatest(a.conf, b.conf, a.best) AS best FROM c2 JOIN r1 a ON a.rule = c2.i JOIN r1 b ON b.rule = c2.j)
 SELECT rule, pos, neg, conf AS confidence, conf - best AS improvement FROM (SELECT * FROM r1 UNION ALL SELECT * FROM r2), ms WHERE pos >= m AND conf - best >= 0.002"""
-add("w_orders_baskets", w_orders_baskets, _BASKET_SQL)
+add("w_orders_baskets", w_orders_baskets)
+add("w_orders_baskets_len2", partial(w_orders_baskets, max_len=2), _BASKET_SQL)
 
 
-def w_event_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+def w_event_sessions(spark: SparkSession, sf_dir: str, max_len: int | None = None) -> DataFrame:
     rows = stored(event_sessions(spark, sf_dir), "sessions")
     names = sorted(r.i for r in rows.select(F.explode("items").alias("i")).distinct().collect())
-    got = mine_rules(rows, F.col("is_target"), {i: F.array_contains("items", i) for i in names}, Thresholds(mincov=0.02, minimp=0.01, max_len=2)).rules
+    got = mine_rules(rows, F.col("is_target"), {i: F.array_contains("items", i) for i in names}, Thresholds(mincov=0.02, minimp=0.01, max_len=max_len)).rules
     return got.select(F.array_join(F.array_sort(F.split("labels", " & ")), " & ").alias("rule"), "pos", "neg", "confidence", "improvement")
 
 
@@ -609,12 +620,13 @@ src AS (SELECT id, bool_or(event_type = 'purchase') AS t FROM g GROUP BY id),
 raw AS (SELECT id, 'type=' || event_type AS i FROM g WHERE event_type <> 'purchase' UNION SELECT id, 'value=' || CASE WHEN value < 20 THEN 'low' WHEN value < 80 THEN 'mid' ELSE 'high' END FROM g UNION SELECT id, 'hour=' || CAST(floor(hour(ts) / 6) AS BIGINT) FROM g UNION SELECT id, 'k=' || CAST(floor(CAST(json_extract(props, '$.k') AS INTEGER) / 25) AS BIGINT) FROM g),
 it AS MATERIALIZED (SELECT raw.id, t, i FROM raw JOIN src USING (id))"""
 add("w_event_sessions", w_event_sessions)
+add("w_event_sessions_len2", partial(w_event_sessions, max_len=2))
 
 
-def w_embed_signs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rules of one or two of 128 sign items: the stress case, three mask words."""
+def w_embed_signs(spark: SparkSession, sf_dir: str, max_len: int | None = None) -> DataFrame:
+    """Rules over 128 sign items: the stress case, three mask words."""
     wtx = stored(E.compact(embed_signs(spark, sf_dir)), "wtx-signs")
-    got = mine_masks(wtx, 128, Thresholds(mincov=0.3, minimp=0.02, max_len=2)).rules
+    got = mine_masks(wtx, 128, Thresholds(mincov=0.3, minimp=0.02, max_len=max_len)).rules
     return got.select("labels", "pos", "neg", "confidence", "improvement")
 
 
@@ -629,8 +641,9 @@ r2 AS (SELECT c2.i, c2.j, c2.pos, c2.neg, c2.pos / CAST(c2.pos + c2.neg AS DOUBL
 SELECT {label}, pos, neg, conf AS confidence, conf - best AS improvement FROM (SELECT i, NULL AS j, pos, neg, conf, best FROM r1 UNION ALL SELECT i, j, pos, neg, conf, best FROM r2), ms WHERE pos >= m AND conf - best >= {minimp}"""
 
 
-ORACLE["w_event_sessions"] = _short_rules_sql(_SESSIONS, 0.02, 0.01, "i || coalesce(' & ' || j, '') AS rule")
-add("w_embed_signs", w_embed_signs, _short_rules_sql("WITH src AS (SELECT vec_id AS id, coalesce(label = 3, false) AS t, embedding FROM embeddings), it AS MATERIALIZED (SELECT id, t, 2 * k + CASE WHEN embedding[k + 1] > 0 THEN 0 ELSE 1 END AS i FROM src, (SELECT CAST(range AS INTEGER) AS k FROM range(64)))", 0.3, 0.02, "i || coalesce(' & ' || j, '') AS labels"))
+ORACLE["w_event_sessions_len2"] = _short_rules_sql(_SESSIONS, 0.02, 0.01, "i || coalesce(' & ' || j, '') AS rule")
+add("w_embed_signs", w_embed_signs)
+add("w_embed_signs_len2", partial(w_embed_signs, max_len=2), _short_rules_sql("WITH src AS (SELECT vec_id AS id, coalesce(label = 3, false) AS t, embedding FROM embeddings), it AS MATERIALIZED (SELECT id, t, 2 * k + CASE WHEN embedding[k + 1] > 0 THEN 0 ELSE 1 END AS i FROM src, (SELECT CAST(range AS INTEGER) AS k FROM range(64)))", 0.3, 0.02, "i || coalesce(' & ' || j, '') AS labels"))
 
 
 def w_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -653,15 +666,20 @@ SELECT seg, s, pos, neg, conf - best AS improvement FROM cf JOIN mx USING (seg,
 add("q_segment_mining", w_segments, _segment_sql())
 
 
+#: As far as the small sets carry them: 1 % of 51 positive documents is less than a row, so a support of one.
+_COVERAGES = (0.8, 0.5, 0.2, 0.1, 0.05, 0.01)
+_CONFIDENCES = (0.9, 0.7, 0.5, 0.3, 0.25)
+
+
 def x_fig5_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rules returned by coverage and least improvement, beside all frequent sets with the target, on three data sets."""
     rows = []
     for fx in ALL12:
         wtx = fx.wtx(spark, sf_dir)
         _, npos = M.totals(wtx)
-        weakest = stored(mine_masks(wtx, 12, Thresholds(mincov=0.05, minimp=0.0002)).rules.select("pos", "improvement"), "x5")
+        weakest = stored(mine_masks(wtx, 12, Thresholds(mincov=min(_COVERAGES), minimp=0.0002)).rules.select("pos", "improvement"), "x5")
         every = stored(A.brute_force(wtx, 12).where("s > 0").select("pos"), "x5")
-        for cov in (0.5, 0.2, 0.05):
+        for cov in _COVERAGES:
             floor = M.resolve_minsup(Thresholds(mincov=cov), npos)
             n = weakest.where(F.col("pos") >= floor).agg(*[F.count_if(F.col("improvement") >= i).alias(str(k)) for k, i in enumerate((0.0002, 0.002, 0.02))]).first()
             rows.append((fx.name, cov, every.where(F.col("pos") >= floor).count(), *n))
@@ -671,7 +689,7 @@ def x_fig5_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _fig5_sql() -> str:
     parts = []
     for fx in ALL12:
-        for cov in (0.5, 0.2, 0.05):
+        for cov in _COVERAGES:
             ms = minsup(cov)
             parts.append(f"SELECT * FROM ({improvements(fx)} SELECT '{fx.name}' AS workload, CAST({cov} AS DOUBLE) AS mincov, count(*) AS frequent, count(*) FILTER (WHERE improvement >= 0.0002) AS imp_0002, count(*) FILTER (WHERE improvement >= 0.002) AS imp_002, count(*) FILTER (WHERE improvement >= 0.02) AS imp_02 FROM imp WHERE s > 0 AND pos >= {ms})")
     return " UNION ALL ".join(parts)
@@ -685,12 +703,12 @@ def x_fig6_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
     for fx, cov in ((LINE12, 0.05), (LINE12, 0.01), (DOC12, 0.05)):
         wtx = fx.wtx(spark, sf_dir)
-        for conf in (0.9, 0.5, 0.25):
+        for conf in _CONFIDENCES:
             rows.append((fx.name, cov, conf, mine_masks(wtx, 12, Thresholds(mincov=cov, minconf=conf, minimp=0.0002)).rules.count()))
     return spark.createDataFrame(rows, "workload string, mincov double, minconf double, rules bigint")
 
 
-add("x_fig6_counts", x_fig6_counts, " UNION ALL ".join(f"SELECT * FROM ({improvements(fx)} SELECT '{fx.name}' AS workload, CAST({cov} AS DOUBLE) AS mincov, CAST({conf} AS DOUBLE) AS minconf, count(*) AS rules FROM imp WHERE s > 0 AND pos >= {minsup(cov)} AND conf >= CAST({conf} AS DOUBLE) AND improvement >= 0.0002)" for fx, cov in ((LINE12, 0.05), (LINE12, 0.01), (DOC12, 0.05)) for conf in (0.9, 0.5, 0.25)))
+add("x_fig6_counts", x_fig6_counts, " UNION ALL ".join(f"SELECT * FROM ({improvements(fx)} SELECT '{fx.name}' AS workload, CAST({cov} AS DOUBLE) AS mincov, CAST({conf} AS DOUBLE) AS minconf, count(*) AS rules FROM imp WHERE s > 0 AND pos >= {minsup(cov)} AND conf >= CAST({conf} AS DOUBLE) AND improvement >= 0.0002)" for fx, cov in ((LINE12, 0.05), (LINE12, 0.01), (DOC12, 0.05)) for conf in _CONFIDENCES))
 
 
 def x_fig7_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -708,6 +726,100 @@ add("x_grocery", lambda spark, d: _result(mine_masks(grocery(spark), 4, Threshol
 add("mine_exact", lambda spark, d: _result(mine_masks(grocery(spark), 4, Thresholds(minsup=19, minimp=0.1, exact=True)).rules, "s", "pos", "neg"), _GROCERY_SQL.split("\nSELECT")[0].replace("mx AS (SELECT a.s, max(b.conf) AS best FROM", "mx AS (SELECT a.s, min(10 * (a.pos * (b.pos + b.neg) - b.pos * (a.pos + a.neg)) - (a.pos + a.neg) * (b.pos + b.neg)) AS spare FROM") + "\nSELECT s, pos, neg FROM ps JOIN mx USING (s) WHERE pos >= 19 AND spare >= 0")
 
 
+def _costs(got) -> tuple[int, int, int, int, float, float]:  # noqa: ANN001
+    """(rules, nodes counted, passes, most rows held, seconds of mining, of refinement) of a run."""
+    r = got.stats.agg(F.sum("nodes_counted"), F.sum("passes"), F.max("rows_held")).first()
+    return got.rules.count(), int(r[0] or 0), int(r[1] or 0), int(r[2] or 0), got.seconds["mine"], got.seconds["refine"]
+
+
+_COST = "rules bigint, nodes bigint, passes bigint, rows_held bigint, mine_seconds double, refine_seconds double"
+
+
+def x_fig5(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A run for each coverage and least improvement, without a least confidence, beside the level-wise miner of sets with the target: rules, seconds, nodes, passes."""
+    wtx, rows = LINE12.wtx(spark, sf_dir), []
+    _, npos = M.totals(wtx)
+    for cov in _COVERAGES:
+        began = time.time()
+        sets = stored(A.levelwise_target(wtx, 12, M.resolve_minsup(Thresholds(mincov=cov), npos)), "x5").count()
+        rows.append(("level-wise", cov, None, sets, 0, 0, 0, time.time() - began, 0.0))
+        rows += [("lean", cov, imp, *_costs(mine_masks(wtx, 12, Thresholds(mincov=cov, minimp=imp)))) for imp in (0.0002, 0.002, 0.02)]
+    return spark.createDataFrame(rows, f"miner string, mincov double, minimp double, {_COST}")
+
+
+add("x_fig5", x_fig5)
+
+
+def x_fig6(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A run on the wide set for each least confidence at coverage 5 % and improvement .0002, and one without a least confidence under a node limit, which it may pass (feasible: false)."""
+    wtx, labels = wide_wtx(spark, sf_dir)
+    rows = [("lean", c, True, *_costs(mine_masks(wtx, len(labels), Thresholds(mincov=0.05, minconf=c, minimp=0.0002)))) for c in _CONFIDENCES]
+    try:
+        got = _costs(mine_masks(wtx, len(labels), Thresholds(mincov=0.05, minimp=0.0002), MineOptions(traversal="bfs", max_nodes=2_000)))
+        rows.append(("lean", None, True, *got))
+    except NodeLimit:
+        rows.append(("lean", None, False, *[None] * 6))
+    return spark.createDataFrame(rows, f"miner string, minconf double, feasible boolean, {_COST}")
+
+
+add("x_fig6", x_fig6)
+
+
+def x_fig7_border(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The best-confidence curve from the border miner's points alone."""
+    wtx = LINE12.wtx(spark, sf_dir)
+    edge = mine_border(wtx, 12, Thresholds(mincov=min(_LEVELS)))[0]
+    return best_conf_curve(edge.withColumn("conf", ratio(F.col("pos"), F.col("neg"))), M.totals(wtx)[1], _LEVELS)
+
+
+add("x_fig7_border", x_fig7_border, _curve_sql(LINE12))
+
+
+def _compared(spark: SparkSession, sf_dir: str, runs: dict[str, MineOptions], column: str) -> DataFrame:
+    wtx = LINE12.wtx(spark, sf_dir)
+    rows = [(name, *_costs(mine_masks(wtx, 12, Thresholds(mincov=COV, minimp=0.02), opts))) for name, opts in runs.items()]
+    return spark.createDataFrame(rows, f"{column} string, {_COST}")
+
+
+def x_traversals(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Breadth first, with peers, depth first over stored projections, hybrid, hybrid with deep levels."""
+    return _compared(spark, sf_dir, {"bfs": BFS, "bfs, peers": MineOptions(traversal="bfs", peers=True), "dfs": MineOptions(traversal="dfs"), "hybrid": MineOptions(), "hybrid, deep": MineOptions(traversal="hybrid", handoff_rows=300)}, "traversal")
+
+
+def x_seeding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _compared(spark, sf_dir, {k: MineOptions(traversal="bfs", seed=k) for k in ("root", "pairs")}, "seed")
+
+
+def x_counting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _compared(spark, sf_dir, {k: MineOptions(traversal="bfs", counting=k) for k in ("bitmask", "wide", "projected", "stem_trie", "arrow", "per_candidate")}, "counting")
+
+
+for _x in (x_traversals, x_seeding, x_counting):
+    add(_x.__name__, _x)
+
+
+def x_refiners(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The filter by search, the exact improvement by search and the count of all subsets, on the rules that the in-set filter leaves: seconds and subsets counted."""
+    wtx = LINE12.wtx(spark, sf_dir)
+    got = mine_masks(wtx, 12, Thresholds(mincov=0.05, minimp=0.002), MineOptions(refine="peers_only")).rules
+    rules, rows = stored(got.select("s0", "pos", "neg"), "x-refine"), []
+    for name, run in (
+        ("filter", lambda: refine_rules(rules, wtx, 0.002, exact=False, with_cost=True)),
+        ("exact", lambda: refine_rules(rules, wtx, 0.002, with_cost=True)),
+        ("all subsets", lambda: refine_naive(rules, wtx).where("improvement >= 0.002").withColumn("subsets_counted", F.pow(F.lit(2.0), F.bit_count("s0")).cast("bigint") - 1)),
+    ):
+        began = time.time()
+        r = run().agg(F.count("*"), F.sum("subsets_counted")).first()
+        rows.append((name, r[0], r[1], time.time() - began))
+    return spark.createDataFrame(rows, "refiner string, rules bigint, subsets_counted bigint, seconds double")
+
+
+add("x_refiners", x_refiners)
+add_mine("mine_order_user", LINE12, Thresholds(mincov=COV, minimp=0.02), MineOptions(order=lambda e: e["neg"] * 1.0 - e["pos"] * 2.0))
+add_mine("mine_order_user_bfs", LINE12, Thresholds(mincov=COV, minimp=0.02), MineOptions(traversal="bfs", order=lambda e: e["neg"] * 1.0 - e["pos"] * 2.0))
+add_mine("mine_must_not", LINE12, Thresholds(mincov=0.05, minimp=IMP), MineOptions(must_not=(1, 4)), extra="s & 18 = 0")
+
+
 # --- costs ----------------------------------------------------------------------------------------------------------
 
 
@@ -734,7 +846,7 @@ def x_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Nodes that a search of one task counts under each item order: the tree-size side of the ordering experiment."""
     import numpy as np
 
-    from .local import ORDERS, mine_subtree
+    from .local import ORDERS, ArrayRows, mine_subtree
 
     wtx = LINE12.wtx(spark, sf_dir).toPandas()  # at most 4096 masks
     has, w = (wtx["w0"].to_numpy()[:, None] >> np.arange(12)) & 1 == 1, wtx[["w_pos", "w_neg"]].to_numpy(np.int64)
@@ -742,7 +854,7 @@ def x_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
     for order in ORDERS:
         stats: dict[str, int] = {}
-        mine_subtree(has, w, (), list(range(12)), npos / max(1, npos + nneg), float("inf"), M.resolve_minsup(Thresholds(mincov=0.05), npos), 0.0, 0.02, None, order, frozenset({"sup", "conf", "imp_a", "imp_b"}), (), stats)
+        mine_subtree(ArrayRows(has, w), (), list(range(12)), npos / max(1, npos + nneg), float("inf"), M.resolve_minsup(Thresholds(mincov=0.05), npos), 0.0, 0.02, None, order, frozenset({"sup", "conf", "imp_a", "imp_b"}), (), stats)
         rows.append((order, stats.get("counted", 0)))
     return spark.createDataFrame(rows, "item_order string, nodes bigint")
 
@@ -754,7 +866,7 @@ def x_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Nodes that a search of one task counts with all caps and without each of them, and the rules before refinement."""
     import numpy as np
 
-    from .local import mine_subtree
+    from .local import ArrayRows, mine_subtree
 
     every = frozenset({"sup", "conf", "imp_a", "imp_b"})
     rows = []
@@ -764,7 +876,7 @@ def x_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
         npos, nneg = (int(x) for x in w.sum(0))
         for name, use in (("all", every), *((f"without {b}", every - {b}) for b in ("conf", "imp_a", "imp_b")), ("support only", frozenset({"sup"}))):
             stats: dict[str, int] = {}
-            got = mine_subtree(has, w, (), list(range(12)), npos / max(1, npos + nneg), float("inf"), M.resolve_minsup(Thresholds(mincov=0.1), npos), npos / max(1, npos + nneg), 0.02, None, "loss_desc", use, (), stats)
+            got = mine_subtree(ArrayRows(has, w), (), list(range(12)), npos / max(1, npos + nneg), float("inf"), M.resolve_minsup(Thresholds(mincov=0.1), npos), npos / max(1, npos + nneg), 0.02, None, "loss_desc", use, (), stats)
             rows.append((fx.name, name, stats.get("counted", 0), len(got)))
     return spark.createDataFrame(rows, "workload string, caps string, nodes bigint, rules bigint")
 

@@ -6,7 +6,7 @@ import math
 import numpy as np
 import pytest
 
-from leanrules.local import ORDERS, conf_cap, imp_cap_direct, mine_subtree
+from leanrules.local import ORDERS, ArrayRows, conf_cap, imp_cap_direct, mine_subtree
 
 USE = frozenset({"sup", "conf", "imp_a", "imp_b"})
 
@@ -45,7 +45,7 @@ def test_no_lean_rule_is_lost(seed, order):
     has, w = table(seed)
     npos, nneg = (int(x) for x in w.sum(0))
     for minsup, minconf, minimp in ((1, 0.0, 0.001), (5, 0.5, 0.02), (10, 0.0, 0.1)):
-        got = {s: (p, q) for s, p, q, _ in mine_subtree(has, w, (), list(range(7)), npos / (npos + nneg), math.inf, minsup, minconf, minimp, None, order, USE)}
+        got = {s: (p, q) for s, p, q, _ in mine_subtree(ArrayRows(has, w), (), list(range(7)), npos / (npos + nneg), math.inf, minsup, minconf, minimp, None, order, USE)}
         want = lean(has, w, minsup, minconf, minimp)
         assert want.items() <= got.items()
 
@@ -54,7 +54,7 @@ def test_no_lean_rule_is_lost(seed, order):
 def test_ablations_lose_nothing(drop):
     has, w = table(11)
     npos, nneg = (int(x) for x in w.sum(0))
-    got = {s for s, *_ in mine_subtree(has, w, (), list(range(7)), npos / (npos + nneg), math.inf, 3, 0.4, 0.01, None, "loss_desc", USE - {drop})}
+    got = {s for s, *_ in mine_subtree(ArrayRows(has, w), (), list(range(7)), npos / (npos + nneg), math.inf, 3, 0.4, 0.01, None, "loss_desc", USE - {drop})}
     assert set(lean(has, w, 3, 0.4, 0.01)) <= got
 
 
@@ -83,3 +83,39 @@ def test_orders_know_all_policies():
     from leanrules.frontier import ORDERS as COLUMNS
 
     assert set(ORDERS) == set(COLUMNS)
+
+
+def test_depth_first_tables_agree_with_arrays_and_release_them(spark):
+    """The walk over written projections gives the walk's rules over arrays; its tables hold at most height times rows, and are deleted."""
+    import glob
+
+    from leanrules.local import ArrayRows, mine_subtree
+    from leanrules.mine import depth_first
+    from leanrules.model import MineOptions, Resolved, shared_folder
+
+    rng = np.random.default_rng(4)
+    masks = rng.integers(0, 64, 40)
+    w = rng.integers(0, 9, (40, 2))
+    has = (masks[:, None] >> np.arange(6)) & 1 == 1
+    npos, nneg = (int(x) for x in w.sum(0))
+    wtx = spark.createDataFrame([(int(m), int(p), int(q)) for m, (p, q) in zip(masks, w, strict=True)], "w0 bigint, w_pos bigint, w_neg bigint")
+    r = Resolved(npos + nneg, npos, 2, 0.0, 0.01, None)
+    want = {s: (p, q) for s, p, q, _ in mine_subtree(ArrayRows(has, w), (), list(range(6)), r.base, math.inf, 2, 0.0, 0.01, None, "loss_desc", USE)}
+    rules, stats = depth_first(wtx, [(i, 0, 0) for i in range(6)], r, MineOptions(), flush=3)
+    got = {tuple(i for i in range(6) if x.s0 >> i & 1): (x.pos, x.neg) for x in rules.collect()}
+    assert got == want and len(want) > 3
+    assert stats[0][-2] <= max(1, stats[0][1]) * 40
+    assert not glob.glob(shared_folder(spark).removeprefix("file:").replace("//", "/") + "/projection-*")
+
+
+def test_many_sets_meet_rows_by_an_equi_join(spark):
+    from leanrules.counting import beside, highest_item
+
+    rng = np.random.default_rng(5)
+    rows = [(int(a), int(b), 1, 1) for a, b in rng.integers(0, 1 << 61, (50, 2))]
+    sets = [(0, 0), (1 << 61, 0), (0, 1 << 61), (5, 0), *((int(rows[k][0]) & int(a), int(rows[k][1]) & int(b)) for k, (a, b) in enumerate(rng.integers(0, 1 << 61, (50, 2))))]
+    wtx, s = spark.createDataFrame(rows, "w0 bigint, w1 bigint, w_pos bigint, w_neg bigint"), spark.createDataFrame(sets, "s0 bigint, s1 bigint")
+    few, many = (sorted(map(tuple, beside(wtx, s, most=m).collect())) for m in (1000, -1))
+    assert few == many and len(few) >= 100
+    tops = {(x.s0, x.s1): x.top for x in s.withColumn("top", highest_item(2)).collect()}
+    assert all(t == (b.bit_length() + 61 if b else a.bit_length() - 1) for (a, b), t in tops.items())

@@ -9,7 +9,7 @@ SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 pytestmark = pytest.mark.skipif(not os.path.isdir(SF), reason="the driver's tables are not here")
 
-SLOW = {"x_fig6_counts", "mine_dfs", "w_wide_len3", "f_border", "x_fig5_counts"}
+SLOW = {"x_fig6_counts", "mine_dfs", "w_wide", "w_wide_minconf", "w_wide_len3", "f_border", "x_fig5_counts"}
 
 
 def norm(v):
@@ -22,7 +22,7 @@ def names():
     from leanrules import relational, streaming, udx  # noqa: F401
     from leanrules.queries import QUERIES
 
-    return [n for n in QUERIES if n not in SLOW and (n[:2] not in ("mi", "x_") or n in ("mine_bfs", "mine_all_constraints", "mine_minlift", "x_grocery"))]
+    return [n for n in QUERIES if n not in SLOW and (n[:2] not in ("mi", "x_") or n in ("mine_bfs", "mine_all_constraints", "mine_minlift", "mine_projected", "mine_hybrid_deep", "mine_peers", "mine_order_user", "mine_order_user_bfs", "mine_must_not", "x_grocery", "x_refiners"))]
 
 
 @pytest.fixture(scope="module")
