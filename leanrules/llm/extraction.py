@@ -6,9 +6,8 @@ put in order. Suffixes that agree on their first `span` tokens stand together th
 `least` pages and a `share` of the host's pages, its tokens are covered. A block that is wholly in covered runs of LONG tokens or more is boilerplate and goes, inside an article and outside. Of what is left a page with an article gives the
 article's blocks, any other page its open blocks; if a page's article is covered to the last block, the page is one of many copies and keeps it.
 
-The order is only needed as far as `span` tokens, so suffixes are grouped by host and leading tokens: an aggregate with map-side combining, in which a host with a third of all
-pages is no heavier than others. Pages are counted by sketches of their text outside menus and the like (least hashes, two of them, either of which must show enough pages): copies and near copies
-have the same sketch but for chance, so they count as one page and do not make their text boilerplate.
+The order is only needed as far as `span` tokens, so suffixes are grouped by host and leading tokens. A host's pages are dealt to parts by sketches (the least hash of their text outside menus and the like), a host with a third of all pages to
+many; copies and near copies have one sketch but for chance, so they count as one page and do not make their text boilerplate. Only runs that are frequent in some part are counted over the whole host, which loses none.
 
 Roles come from elements and ARIA roles; class and id names count outside an article only, but for names of adverts, sharing, comments and the like on containers, never on paragraphs, headings or list items. An inline element that is no text of the page is
 left out without parting the paragraph around it.
@@ -21,11 +20,12 @@ from __future__ import annotations
 import html
 import re
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -212,32 +212,39 @@ def in_article(blocks: list[tuple[str, int, int, bool]]) -> list[bool]:
     return [bool(best) and level == best and which in keep and not chrome for _, level, which, chrome in blocks]
 
 
-def _windows(blocks: list[str], span: int) -> np.ndarray:
-    """A hash of the `span` tokens from each place of the stream on; a stream of fewer tokens has one for all."""
-    tokens = " ".join(blocks).split()
-    if not tokens:
-        return np.empty(0, np.uint64)
-    h = np.array([xxhash.xxh3_64_intdigest(t.encode("utf-8", "replace")) for t in tokens], np.uint64)
-    if len(h) < span:
-        return np.empty(0, np.uint64)
-    n = len(h) - span + 1
+def _hashes(tokens: list[str]) -> np.ndarray:
+    known: dict[str, int] = {}
+    out = np.empty(len(tokens), np.uint64)
+    for k, t in enumerate(tokens):
+        if (h := known.get(t)) is None:
+            h = known[t] = xxhash.xxh3_64_intdigest(t.encode("utf-8", "replace"))
+        out[k] = h
+    return out
+
+
+def _windows(h: np.ndarray, span: int, salt: int = 0) -> np.ndarray:
+    """A hash of the `span` tokens from each place of a stream of hashed tokens on, mixed with a salt; none in a stream of fewer tokens."""
+    n = max(0, len(h) - span + 1)
     out = h[:n].copy()
     for k in range(1, span):
         out = out * np.uint64(0x9E3779B97F4A7C15) + h[k : n + k]
-    return mixed(out)
+    return mixed(mixed(out) ^ np.uint64(salt & 0xFFFFFFFFFFFFFFFF)).view(np.int64)
 
 
-def _sketches(blocks: list[tuple[str, int, int, bool]], same: int, span: int) -> tuple[int, int]:
-    """Two least hashes of the text outside menus and the like; `same` stands for a text that is too short."""
-    w = _windows([t for t, _, _, chrome in blocks if not chrome], span)
-    return (int(w.min().view(np.int64)), int(mixed(w ^ np.uint64(0x5851F42D4C957F2D)).min().view(np.int64))) if len(w) else (same, same)
+def _stream(blocks: list[tuple[str, int, int, bool]], same: int, span: int) -> tuple[list[str], np.ndarray, int]:
+    """(tokens, their hashes, least hash of what is outside menus and the like); `same` stands for a text that is too short."""
+    sizes = [text.split() for text, *_ in blocks]
+    tokens = [t for x in sizes for t in x]
+    h = _hashes(tokens)
+    own = _windows(h[np.repeat(np.array([not chrome for *_, chrome in blocks], bool), [len(x) for x in sizes])], span) if blocks else h
+    return tokens, h, int(own.min()) if len(own) else same
 
 
-def settled(blocks: list[tuple[str, int, int, bool]], covered: list[int] | None, span: int) -> tuple[str, int]:
+def settled(blocks: list[tuple[str, int, int, bool]], covered: Sequence[int] | None, span: int) -> tuple[str, int]:
     """(main text, covered tokens). covered: places of the stream from which span tokens are found on enough pages."""
     sizes = [len(text.split()) for text, *_ in blocks]
     mark = np.zeros(sum(sizes) + span, bool)
-    for at in covered or ():
+    for at in () if covered is None else covered:
         mark[at : at + span] = True
     hits = int(mark.sum())
     # what short runs cover is no boilerplate
@@ -254,46 +261,136 @@ def settled(blocks: list[tuple[str, int, int, bool]], covered: list[int] | None,
     return "\n\n".join(text for (text, _, _, chrome), new in zip(blocks, fresh, strict=True) if new and not chrome), hits
 
 
-def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", span: int = 6, broadcast_rows: int = 1_000_000, least: int = 3, share: float = 0.25) -> DataFrame:
-    """(id_col, url_col, text, n_chars, covered_tokens) of every page. least, share: how many of a host's pages a run is on, near copies counted once. broadcast_rows: runs are broadcast only after a count within it."""
-    host = F.coalesce(F.lower(F.regexp_extract(F.col(f"`{url_col}`"), r"^(?:[A-Za-z][A-Za-z0-9+.-]*:)?//(?:[^/?#@]*@)?([^/?#:]+)", 1)), F.lit(""))
-    body = F.coalesce(F.col(f"`{html_col}`").cast("string"), F.lit(""))
-    rows = pages.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{url_col}`").alias("url"), body.alias("html"), F.xxhash64(F.coalesce(F.col(f"`{url_col}`").cast("string"), F.lit("")), body).alias("page"), F.xxhash64(host).alias("host"), F.xxhash64(body).alias("same"))
+def _host_runs(batches: Iterator[pa.RecordBatch], span: int, least: int, share: float) -> Iterator[pa.RecordBatch]:
+    """Of rows (host, part, parts, sketch, text) in order: runs that are on a share of a part's sketches, and each part's number of sketches."""
+    schema = pa.schema([("host", pa.int64()), ("parts", pa.int64()), ("total", pa.bool_()), ("lead", pa.int64()), ("n", pa.int64())])
+    key: tuple[int, int, int] | None = None
+    sketch, groups, group, waiting = None, [], [], 0
+
+    def closed() -> None:
+        nonlocal group, waiting
+        if group:
+            groups.append(np.unique(np.concatenate(group)))
+        group, waiting = [], 0
+
+    def flush() -> pa.RecordBatch:
+        closed()
+        lead, n = np.unique(np.concatenate(groups), return_counts=True)
+        enough = n >= max(share * len(groups), least if key[2] == 1 else 1)
+        lead, n, size = np.r_[0, lead[enough]], np.r_[len(groups), n[enough]], 1 + int(enough.sum())
+        groups.clear()
+        return pa.RecordBatch.from_arrays([pa.array(np.full(size, key[0])), pa.array(np.full(size, key[2])), pa.array(np.arange(size) == 0), pa.array(lead), pa.array(n)], schema=schema)
+
+    for batch in sub_batches(batches, 256):
+        for h, part, parts, s, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            if (h, part, parts) != key:
+                if key:
+                    yield flush()
+                key, sketch = (h, part, parts), None
+            if s != sketch:
+                closed()
+                sketch = s
+            w = _windows(_hashes(text.split(" ") if text else []), span, h)
+            group.append(w)
+            waiting += len(w)
+            if waiting > 1_000_000:
+                group = [np.unique(np.concatenate(group))]
+                waiting = 0
+    if key:
+        yield flush()
+
+
+def repeated_runs(rows: DataFrame, span: int, broadcast_rows: int, least: int, share: float, part_chars: int) -> DataFrame:
+    """(lead) of all runs on `least` pages and a `share` of their host's pages, near copies counted once; rows: html, host, same.
+
+    A host's pages are dealt to parts of some part_chars characters by their sketches. A run on a share of a host's sketches is on that share of some part's, so a part
+    proposes only those, and what parts of a host with several propose is then counted over all its pages.
+    """
 
     def streamed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        schema = pa.schema([("page", pa.int64()), ("host", pa.int64()), ("s0", pa.int64()), ("s1", pa.int64()), ("lead", pa.int64()), ("at", pa.int32())])
+        seen: set[tuple[int, int, int]] = set()  # equal streams add nothing
         for batch in sub_batches(batches, 256):
-            page, hosts, s0, s1, lead, at = [], [], [], [], [], []
-            for text, p, h, s in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                blocks = page_blocks(text)
-                # the host goes into the key, so that one number names a host's leading tokens; place -1 stands for the page itself
-                w = mixed(_windows([t for t, *_ in blocks], span) ^ np.uint64(h & 0xFFFFFFFFFFFFFFFF)).view(np.int64)
-                lead.append(np.r_[h, w])
-                at.append(np.arange(-1, len(w), dtype=np.int32))
-                for column, value in zip((page, hosts, s0, s1), (p, h, *_sketches(blocks, s, span)), strict=True):
-                    column.append(np.full(len(w) + 1, value))
-            columns = [np.concatenate([np.empty(0, t.to_pandas_dtype()), *x]).astype(t.to_pandas_dtype()) for x, t in zip((page, hosts, s0, s1, lead, at), schema.types, strict=True)]
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], schema=schema)
-
-    suffixes = rows.select("html", "page", "host", "same").mapInArrow(streamed, "page bigint, host bigint, s0 bigint, s1 bigint, lead bigint, at int")
-    counted = suffixes.groupBy("host", (F.col("at") < 0).alias("all"), "lead").agg(F.count_distinct("s0").alias("n0"), F.count_distinct("s1").alias("n1"))
-    counted = stored(counted.where(F.col("all") | (F.least("n0", "n1") >= least)), "page-counts")
-    of_host = counted.where("all").select("host", F.col("n0").alias("h0"), F.col("n1").alias("h1"))
-    of_host = F.broadcast(of_host) if of_host.count() <= broadcast_rows else of_host
-    runs = counted.where(~F.col("all")).join(of_host, "host").where((F.col("n0") >= share * F.col("h0")) & (F.col("n1") >= share * F.col("h1"))).select("lead")
-    runs = stored(runs, "page-runs")
-    runs = F.broadcast(runs) if runs.count() <= broadcast_rows else runs
-    covered = suffixes.where("at >= 0").join(runs, "lead", "left_semi").groupBy(F.col("page").alias("of")).agg(F.collect_set("at").alias("covered"))
+            out = []
+            for page, host, same in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                tokens, _, sketch = _stream(page_blocks(page), same, span)
+                text = " ".join(tokens)
+                mark = (host, sketch, xxhash.xxh3_64_intdigest(text.encode("utf-8", "replace")))
+                if mark not in seen:
+                    seen.add(mark)
+                    out.append((host, sketch, text.encode("utf-8", "replace").decode()))
+            yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.string()))], names=["host", "sketch", "stream"])
+
+    def small(df: DataFrame) -> DataFrame:
+        return F.broadcast(df) if df.count() <= broadcast_rows else df
+
+    sizes = rows.groupBy("host").agg(F.ceil(F.sum(F.length("html")) / part_chars).alias("parts")).where("parts > 1")
+    parts = F.coalesce("parts", F.lit(1)).cast("bigint")
+    streams = rows.select("html", "host", "same").mapInArrow(streamed, "host bigint, sketch bigint, stream string").join(small(stored(sizes, "page-parts")), "host", "left")
+    dealt = streams.select("host", F.pmod("sketch", parts).alias("part"), parts.alias("parts"), "sketch", "stream").repartition("host", "part").sortWithinPartitions("host", "part", "sketch")
+    counted = stored(dealt.mapInArrow(lambda batches: _host_runs(batches, span, least, share), "host bigint, parts bigint, total boolean, lead bigint, n bigint"), "page-counts")
+    proposed = stored(counted.where("parts > 1 and not total").select("lead").distinct(), "page-proposals")
+    of_host = counted.where("parts > 1 and total").groupBy("host").agg(F.sum("n").alias("sketches"))
+    whole = places(rows, proposed, span, broadcast_rows).groupBy("host", "lead").agg(F.count_distinct("sketch").alias("n")).where(F.col("n") >= least)
+    whole = whole.join(small(stored(of_host, "page-hosts")), "host").where(F.col("n") >= share * F.col("sketches")).select("lead")
+    return stored(counted.where("parts = 1 and not total").select("lead").unionByName(whole), "page-runs")
+
+
+def _sent(leads: DataFrame, broadcast_rows: int) -> Broadcast | None:
+    """The runs in order, sent to the tasks, if a count allows it."""
+    if leads.count() > broadcast_rows:
+        return None
+    return leads.sparkSession.sparkContext.broadcast(np.sort(np.array([x.lead for x in leads.distinct().collect()], np.int64)))
+
+
+def _among(w: np.ndarray, ordered: np.ndarray) -> np.ndarray:
+    """The places of w that hold one of the ordered numbers."""
+    if not len(ordered):
+        return np.empty(0, np.int64)
+    at = np.minimum(np.searchsorted(ordered, w), len(ordered) - 1)
+    return np.flatnonzero(ordered[at] == w)
+
+
+def places(rows: DataFrame, leads: DataFrame, span: int, broadcast_rows: int) -> DataFrame:
+    """(page, host, sketch, lead, at): where the given runs stand in the pages' streams. They are sent to the tasks if a count allows it, else joined."""
+    sent = _sent(leads, broadcast_rows)
+
+    def found(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in sub_batches(batches, 256):
+            out = [np.empty((5, 0), np.int64)]
+            for text, page, host, same in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                _, h, sketch = _stream(page_blocks(text), same, span)
+                w = _windows(h, span, host)
+                at = _among(w, sent.value) if sent else np.arange(len(w))
+                out.append(np.stack([np.full(len(at), page), np.full(len(at), host), np.full(len(at), sketch), w[at], at]))
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in np.concatenate(out, axis=1)], names=["page", "host", "sketch", "lead", "at"])
+
+    all_places = rows.select("html", "page", "host", "same").mapInArrow(found, "page bigint, host bigint, sketch bigint, lead bigint, at bigint")
+    return all_places if sent else all_places.join(leads, "lead", "left_semi")
+
+
+def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", span: int = 6, broadcast_rows: int = 1_000_000, least: int = 3, share: float = 0.25, part_chars: int = 4_000_000) -> DataFrame:
+    """(id_col, url_col, text, n_chars, covered_tokens) of every page. least, share: how many of a host's pages a run is on, near copies counted once. broadcast_rows: runs are sent to the tasks only after a count within it. part_chars: see `repeated_runs`."""
+    host = F.coalesce(F.lower(F.regexp_extract(F.col(f"`{url_col}`"), r"^(?:[A-Za-z][A-Za-z0-9+.-]*:)?//(?:[^/?#@]*@)?([^/?#:]+)", 1)), F.lit(""))
+    body = F.coalesce(F.col(f"`{html_col}`").cast("string"), F.lit(""))
+    rows = pages.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{url_col}`").cast("string").alias("url"), body.alias("html"), F.xxhash64(F.coalesce(F.col(f"`{url_col}`").cast("string"), F.lit("")), body).alias("page"), F.xxhash64(host).alias("host"), F.xxhash64(body).alias("same"))
+    runs = repeated_runs(rows, span, broadcast_rows, least, share, part_chars)
+    sent = _sent(runs, broadcast_rows)
 
     def extracted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in sub_batches(batches, 256):
             texts, hits = [], []
-            for text, places in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                t, n = settled(page_blocks(text), places, span)
+            for text, host, found in zip(*(batch.column(k).to_pylist() for k in (2, 3, 4)), strict=True):
+                blocks = page_blocks(text)
+                covered = _among(_windows(_stream(blocks, 0, span)[1], span, host), sent.value) if sent else found
+                t, n = settled(blocks, covered, span)
                 texts.append(t)
                 hits.append(n)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64()), pa.array(hits, pa.int64())], names=["id", "url", "text", "n_chars", "covered_tokens"])
 
-    whole = rows.join(covered, rows.page == covered["of"], "left").select("id", F.col("url").cast("string"), "html", "covered")
-    out = whole.mapInArrow(extracted, "id bigint, url string, text string, n_chars bigint, covered_tokens bigint")
+    if sent:
+        whole = rows.withColumn("covered", F.lit(None).cast("array<bigint>"))
+    else:
+        covered = places(rows, runs, span, broadcast_rows).groupBy(F.col("page").alias("of")).agg(F.collect_set("at").alias("covered"))
+        whole = rows.join(covered, rows.page == covered["of"], "left")
+    out = whole.select("id", "url", "html", "host", "covered").mapInArrow(extracted, "id bigint, url string, text string, n_chars bigint, covered_tokens bigint")
     return out.select(F.col("id").alias(id_col), F.col("url").alias(url_col), "text", "n_chars", "covered_tokens")

@@ -494,6 +494,39 @@ def test_pages_of_like_text_keep_it(spark):
     assert by[20].endswith("\n\nas has been said here many times before") and junk not in by[20]
 
 
+def test_repeated_runs_equal_a_count_of_all_substrings(spark):
+    """Repeated runs inside and outside articles, by plain counting of token sequences; parts and the path without broadcast change nothing."""
+    from collections import defaultdict
+
+    from leanrules.llm.extraction import _stream, main_texts, page_blocks, settled
+
+    rnd = random.Random(12)
+    word = lambda: "".join(rnd.choice("abcdefgh") for _ in range(4))
+    common = [" ".join(word() for _ in range(rnd.choice((7, 11, 14)))) for _ in range(6)]
+    rows = []
+    for k in range(60):
+        parts = [" ".join(word() for _ in range(rnd.randint(3, 25))) for _ in range(4)] + rnd.sample(common, rnd.randint(0, 3))
+        rnd.shuffle(parts)
+        inner = "".join(f"<p>{t}</p>" for t in parts)
+        rows.append((k, f"https://h{min(k % 6, 2)}.example/{k}", f"<body><nav>go home {word()}</nav>{f'<article>{inner}</article>' if k % 2 else inner}</body>"))
+    rows += [(60 + k, f"https://h0.example/{k}", rows[0][2].replace("home", "back")) for k in range(5)]
+    seen, hosts = defaultdict(set), defaultdict(set)
+    read = {}
+    for k, url, page in rows:
+        blocks, host = page_blocks(page), url.split("/")[2]
+        tokens, _, sketch = _stream(blocks, 0, 6)
+        read[k] = blocks, host, [tuple(tokens[a : a + 6]) for a in range(len(tokens) - 5)]
+        hosts[host].add(sketch)
+        for run in read[k][2]:
+            seen[host, run].add(sketch)
+    want = {k: settled(b, [a for a, run in enumerate(w) if len(seen[h, run]) >= max(3, 0.25 * len(hosts[h]))], 6) for k, (b, h, w) in read.items()}
+    plain = {k: settled(b, None, 6)[0] for k, (b, _, _) in read.items()}
+    assert sum(plain[k] != want[k][0] for k in plain if k % 2) > 5  # articles lose what repeats
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(5)
+    for options in ({}, {"part_chars": 1_500}, {"part_chars": 1_500, "broadcast_rows": 0}):
+        assert {r.page_id: (r.text, r.covered_tokens) for r in main_texts(df, **options).collect()} == want
+
+
 # --- 10: masked LM --------------------------------------------------------------------------------------------------
 
 
