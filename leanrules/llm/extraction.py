@@ -21,6 +21,7 @@ import html
 import re
 from collections import Counter
 from collections.abc import Iterator, Sequence
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -34,6 +35,10 @@ from .jaccard import mixed
 
 #: Tokens of the shortest covered run for which a block is left out.
 LONG = 10
+#: Bytes whose running sums are made at a time, unless a token is longer.
+SLICE = 1 << 18
+#: A number for each byte.
+BYTES = mixed(np.arange(1, 257, dtype=np.uint64))
 
 # Element names of HTML by what they do here.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -212,14 +217,31 @@ def in_article(blocks: list[tuple[str, int, int, bool]]) -> list[bool]:
     return [bool(best) and level == best and which in keep and not chrome for _, level, which, chrome in blocks]
 
 
-def _hashes(tokens: list[str]) -> np.ndarray:
-    known: dict[str, int] = {}
-    out = np.empty(len(tokens), np.uint64)
-    for k, t in enumerate(tokens):
-        if (h := known.get(t)) is None:
-            h = known[t] = xxhash.xxh3_64_intdigest(t.encode("utf-8", "replace"))
-        out[k] = h
-    return out
+@lru_cache(maxsize=4)
+def _powers(bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first 2 ** bits powers of an odd number and of its inverse, modulo 2 ** 64."""
+    odd = 0x9E3779B97F4A7C15
+    return tuple(np.multiply.accumulate(np.r_[np.uint64(1), np.full((1 << bits) - 1, x, np.uint64)]) for x in (odd, pow(odd, -1, 1 << 64)))
+
+
+def _hashes(stream: str) -> np.ndarray:
+    """A hash of each token of a stream with single spaces, from running sums over its bytes, a slice of tokens at a time."""
+    if not stream:
+        return np.empty(0, np.uint64)
+    raw = np.frombuffer(stream.encode("utf-8", "replace"), np.uint8)
+    gaps = np.flatnonzero(raw == 32)
+    starts, ends = np.r_[0, gaps + 1], np.r_[gaps, len(raw)]
+    out = np.empty(len(starts), np.uint64)
+    k = 0
+    while k < len(starts):
+        a = starts[k]
+        z = max(k + 1, int(np.searchsorted(ends, a + SLICE, "right")))
+        piece = BYTES[raw[a : ends[z - 1]]]
+        up, down = _powers(max(12, len(piece).bit_length()))
+        sums = np.r_[np.uint64(0), np.cumsum(piece * up[: len(piece)], dtype=np.uint64)]
+        out[k:z] = (sums[ends[k:z] - a] - sums[starts[k:z] - a]) * down[starts[k:z] - a]
+        k = z
+    return mixed(out)
 
 
 def _windows(h: np.ndarray, span: int, salt: int = 0) -> np.ndarray:
@@ -231,18 +253,19 @@ def _windows(h: np.ndarray, span: int, salt: int = 0) -> np.ndarray:
     return mixed(mixed(out) ^ np.uint64(salt & 0xFFFFFFFFFFFFFFFF)).view(np.int64)
 
 
-def _stream(blocks: list[tuple[str, int, int, bool]], same: int, span: int) -> tuple[list[str], np.ndarray, int]:
-    """(tokens, their hashes, least hash of what is outside menus and the like); `same` stands for a text that is too short."""
-    sizes = [text.split() for text, *_ in blocks]
-    tokens = [t for x in sizes for t in x]
-    h = _hashes(tokens)
-    own = _windows(h[np.repeat(np.array([not chrome for *_, chrome in blocks], bool), [len(x) for x in sizes])], span) if blocks else h
-    return tokens, h, int(own.min()) if len(own) else same
+def _stream(blocks: list[tuple[str, int, int, bool]]) -> str:
+    return " ".join(text for text, *_ in blocks if text)
+
+
+def _sketch(blocks: list[tuple[str, int, int, bool]], same: int, span: int) -> int:
+    """The least hash of what is outside menus and the like; `same` stands for a text that is too short."""
+    own = _windows(_hashes(" ".join(text for text, _, _, chrome in blocks if text and not chrome)), span)
+    return int(own.min()) if len(own) else same
 
 
 def settled(blocks: list[tuple[str, int, int, bool]], covered: Sequence[int] | None, span: int) -> tuple[str, int]:
     """(main text, covered tokens). covered: places of the stream from which span tokens are found on enough pages."""
-    sizes = [len(text.split()) for text, *_ in blocks]
+    sizes = [text.count(" ") + 1 if text else 0 for text, *_ in blocks]
     mark = np.zeros(sum(sizes) + span, bool)
     for at in () if covered is None else covered:
         mark[at : at + span] = True
@@ -290,7 +313,7 @@ def _host_runs(batches: Iterator[pa.RecordBatch], span: int, least: int, share:
             if s != sketch:
                 closed()
                 sketch = s
-            w = _windows(_hashes(text.split(" ") if text else []), span, h)
+            w = _windows(_hashes(text), span, h)
             group.append(w)
             waiting += len(w)
             if waiting > 1_000_000:
@@ -312,8 +335,8 @@ def repeated_runs(rows: DataFrame, span: int, broadcast_rows: int, least: int, s
         for batch in sub_batches(batches, 256):
             out = []
             for page, host, same in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                tokens, _, sketch = _stream(page_blocks(page), same, span)
-                text = " ".join(tokens)
+                blocks = page_blocks(page)
+                text, sketch = _stream(blocks), _sketch(blocks, same, span)
                 mark = (host, sketch, xxhash.xxh3_64_intdigest(text.encode("utf-8", "replace")))
                 if mark not in seen:
                     seen.add(mark)
@@ -358,9 +381,10 @@ def places(rows: DataFrame, leads: DataFrame, span: int, broadcast_rows: int) ->
         for batch in sub_batches(batches, 256):
             out = [np.empty((5, 0), np.int64)]
             for text, page, host, same in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                _, h, sketch = _stream(page_blocks(text), same, span)
-                w = _windows(h, span, host)
+                blocks = page_blocks(text)
+                w = _windows(_hashes(_stream(blocks)), span, host)
                 at = _among(w, sent.value) if sent else np.arange(len(w))
+                sketch = _sketch(blocks, same, span) if len(at) else 0
                 out.append(np.stack([np.full(len(at), page), np.full(len(at), host), np.full(len(at), sketch), w[at], at]))
             yield pa.RecordBatch.from_arrays([pa.array(x) for x in np.concatenate(out, axis=1)], names=["page", "host", "sketch", "lead", "at"])
 
@@ -368,7 +392,7 @@ def places(rows: DataFrame, leads: DataFrame, span: int, broadcast_rows: int) ->
     return all_places if sent else all_places.join(leads, "lead", "left_semi")
 
 
-def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", span: int = 6, broadcast_rows: int = 1_000_000, least: int = 3, share: float = 0.25, part_chars: int = 4_000_000) -> DataFrame:
+def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", span: int = 6, broadcast_rows: int = 1_000_000, least: int = 3, share: float = 0.25, part_chars: int = 1_000_000) -> DataFrame:
     """(id_col, url_col, text, n_chars, covered_tokens) of every page. least, share: how many of a host's pages a run is on, near copies counted once. broadcast_rows: runs are sent to the tasks only after a count within it. part_chars: see `repeated_runs`."""
     host = F.coalesce(F.lower(F.regexp_extract(F.col(f"`{url_col}`"), r"^(?:[A-Za-z][A-Za-z0-9+.-]*:)?//(?:[^/?#@]*@)?([^/?#:]+)", 1)), F.lit(""))
     body = F.coalesce(F.col(f"`{html_col}`").cast("string"), F.lit(""))
@@ -381,7 +405,7 @@ def main_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
             texts, hits = [], []
             for text, host, found in zip(*(batch.column(k).to_pylist() for k in (2, 3, 4)), strict=True):
                 blocks = page_blocks(text)
-                covered = _among(_windows(_stream(blocks, 0, span)[1], span, host), sent.value) if sent else found
+                covered = _among(_windows(_hashes(_stream(blocks)), span, host), sent.value) if sent else found
                 t, n = settled(blocks, covered, span)
                 texts.append(t)
                 hits.append(n)

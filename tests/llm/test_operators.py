@@ -498,7 +498,7 @@ def test_repeated_runs_equal_a_count_of_all_substrings(spark):
     """Repeated runs inside and outside articles, by plain counting of token sequences; parts and the path without broadcast change nothing."""
     from collections import defaultdict
 
-    from leanrules.llm.extraction import _stream, main_texts, page_blocks, settled
+    from leanrules.llm.extraction import _sketch, _stream, main_texts, page_blocks, settled
 
     rnd = random.Random(12)
     word = lambda: "".join(rnd.choice("abcdefgh") for _ in range(4))
@@ -514,7 +514,7 @@ def test_repeated_runs_equal_a_count_of_all_substrings(spark):
     read = {}
     for k, url, page in rows:
         blocks, host = page_blocks(page), url.split("/")[2]
-        tokens, _, sketch = _stream(blocks, 0, 6)
+        tokens, sketch = _stream(blocks).split(), _sketch(blocks, 0, 6)
         read[k] = blocks, host, [tuple(tokens[a : a + 6]) for a in range(len(tokens) - 5)]
         hosts[host].add(sketch)
         for run in read[k][2]:
@@ -527,6 +527,17 @@ def test_repeated_runs_equal_a_count_of_all_substrings(spark):
         assert {r.page_id: (r.text, r.covered_tokens) for r in main_texts(df, **options).collect()} == want
 
 
+def test_token_hashes_depend_on_tokens_alone(monkeypatch):
+    from leanrules.llm import extraction
+
+    rnd = random.Random(3)
+    text = " ".join(rnd.choice(("a", "é", "ab", "ba", "long" * 30)) for _ in range(500))
+    h = extraction._hashes(text)
+    assert len(set(zip(text.split(" "), h.tolist(), strict=True))) == len(set(h.tolist())) == 5
+    monkeypatch.setattr(extraction, "SLICE", 40)
+    assert (extraction._hashes(text) == h).all() and len(extraction._hashes("")) == 0
+
+
 # --- 10: masked LM --------------------------------------------------------------------------------------------------
 
 
