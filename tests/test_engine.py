@@ -9,7 +9,7 @@ from leanrules.border import pareto
 from leanrules.fixtures import grocery
 from leanrules.mine import mine_masks, mine_rules
 from leanrules.model import MineOptions, NodeLimit, Thresholds
-from leanrules.refine import annotate_rules, explain_rule
+from leanrules.refine import annotate_rules, explain_rule, refine_rules
 
 
 def rules(result):
@@ -38,6 +38,11 @@ def test_explain(spark):
     assert got == {"rule": (19, 1), "without 2": (19, 1), "without 3": (198, 2), "empty": (850, 150)}
 
 
+def test_a_task_may_keep_no_rule(spark):
+    wtx = spark.createDataFrame([(3, 40, 10), (1, 10, 10), (2, 10, 10), (0, 5, 50)], "w0 bigint, w_pos bigint, w_neg bigint")
+    assert refine_rules(spark.createDataFrame([(3, 40, 10)], "s0 bigint, pos bigint, neg bigint"), wtx, 0.9).collect() == []
+
+
 def random_masks(spark, m=6, rows=300):
     df = spark.range(rows).select(F.pmod(F.xxhash64("id"), F.lit(1 << m)).alias("w0"), F.pmod(F.xxhash64("id", F.lit(1)), F.lit(3)).alias("k"))
     flag = (F.col("k") == 0) | (F.col("w0").bitwiseAND(F.lit(5).cast("bigint")) == 5)
