@@ -119,3 +119,32 @@ def test_many_sets_meet_rows_by_an_equi_join(spark):
     assert few == many and len(few) >= 100
     tops = {(x.s0, x.s1): x.top for x in s.withColumn("top", highest_item(2)).collect()}
     assert all(t == (b.bit_length() + 61 if b else a.bit_length() - 1) for (a, b), t in tops.items())
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_bitmaps_count_as_arrays_do(seed):
+    from leanrules.local import Bitmaps, BitRows
+
+    rng = np.random.default_rng(seed)
+    m, rows = 70, (0, 1, 777, 6_000)[seed]
+    has = rng.random((rows, m)) < rng.uniform(0.01, 0.9, m)
+    weights = rng.integers(0, (1, 5, 60, 10**12)[seed] + 1, (rows, 2)) * 60
+    w = np.stack([(has[:, k : k + 62] * (np.int64(1) << np.arange(has[:, k : k + 62].shape[1]))).sum(1) for k in (0, 62)], 1).astype(np.int64)
+    maps = Bitmaps(w, weights, range(m))
+    bits, arrays = BitRows(maps, maps.every()), ArrayRows(has, weights)
+    for item in (69, 3, 61, 12):  # a few items deep, where rows become few
+        rest = [i for i in range(m) if i != item]
+        assert bits.totals() == arrays.totals()
+        assert bits.counts(range(m)) == arrays.counts(list(range(m)))
+        bits, arrays = bits.having(item, range(m)), arrays.having(item, rest)
+
+
+def test_the_miner_over_bitmaps_gives_the_same_rules():
+    from leanrules.local import Bitmaps, BitRows
+
+    has, w = table(3, rows=400)
+    masks = (has * (1 << np.arange(7))).sum(1, keepdims=True).astype(np.int64)
+    maps = Bitmaps(masks, w * 7, range(7))
+    args = ((), list(range(7)), 0.3, math.inf, 14, 0.0, 0.001, None, "loss_desc", USE)
+    want, got = mine_subtree(ArrayRows(has, w * 7), *args), mine_subtree(BitRows(maps, maps.every()), *args)
+    assert want and got == want
