@@ -131,3 +131,33 @@ def test_score_rows_with_ties(spark):
     found = spark.createDataFrame([(1, 5, 0.5), (2, 5, 0.5), (4, 9, 0.9)], "s0 bigint, pos bigint, confidence double")
     got = {r.w0: (r.n_rules, r.best_s0) for r in apply_rules(rows, found).collect()}
     assert got == {3: (2, 1), 0: (0, None), 1: (1, 1)}
+
+
+def test_pairs_counted_by_tasks_equal_pairs_by_rows(spark):
+    from leanrules.mine import pair_counts, single_counts
+
+    wtx = random_masks(spark).selectExpr("w0 % 32 as w0", "w0 % 7 as w1", "w_pos * 1000000007 as w_pos", "w_neg").cache()
+    ids = [0, 2, 3, 4, 62, 63]
+    assert sorted(pair_counts(wtx, ids).collect()) == sorted(pair_counts(wtx, ids, most=0).collect())
+    for i, p, q in single_counts(wtx, 65):
+        rows = [r for r in wtx.collect() if (r.w0, r.w1)[i // 62] >> (i % 62) & 1]
+        assert (p, q) == (sum(r.w_pos for r in rows), sum(r.w_neg for r in rows))
+
+
+def test_wide_masks_made_before_the_joins_equal_those_of_joined_rows(spark):
+    import os
+
+    from leanrules.fixtures import WIDE_ATTRS, wide_masks, wide_rows
+
+    sf = "/root/testdata/sf0.001"
+    if not os.path.isdir(sf):
+        pytest.skip("the driver's tables are not here")
+    wtx, labels = wide_masks(spark, sf)
+    got = {}
+    for r in wtx.collect():
+        got[frozenset(x for i, x in enumerate(labels) if r[f"w{i // 62}"] >> (i % 62) & 1)] = (r.w_pos, r.w_neg)
+    want = {}
+    for r in wide_rows(spark, sf).collect():
+        p, q = want.get(key := frozenset(f"{a}={r[a]}" for a, _ in WIDE_ATTRS if r[a] is not None), (0, 0))
+        want[key] = (p + bool(r.t), q + (not r.t))
+    assert got == want
