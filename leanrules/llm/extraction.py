@@ -62,11 +62,14 @@ ATTRIBUTE = re.compile(r"""([^\s=/>"']+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]
 NAME_WORDS = re.compile(r"[a-z]+|[A-Z][a-z]*|[A-Z]+(?![a-z])")
 
 
-def _chrome(tag: str, attributes: str, in_article: bool) -> bool:
-    if tag in CHROME_TAGS or tag == "header" and not in_article:
-        return True
-    if not attributes or tag in ("html", "body", "article", "main") and "role" not in attributes and "comment" not in attributes:
-        return False
+#: What the attributes that make an element chrome have in their names.
+TELLING = re.compile(r"hidden|style|role|class|id", re.I)
+#: Characters of the longest attributes whose test is kept for the next element that has the same.
+KEPT = 300
+
+
+@lru_cache(maxsize=10_000)
+def _attributed_chrome(tag: str, attributes: str, in_article: bool) -> bool:
     for name, *values in ATTRIBUTE.findall(attributes):
         name, value = name.lower(), values[0] or values[1] or values[2]
         if name == "hidden" or name == "aria-hidden" and value == "true" or name == "style" and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", value):
@@ -83,6 +86,16 @@ def _chrome(tag: str, attributes: str, in_article: bool) -> bool:
     return False
 
 
+def _chrome(tag: str, attributes: str, in_article: bool) -> bool:
+    if tag in CHROME_TAGS or tag == "header" and not in_article:
+        return True
+    if not attributes or tag in ("html", "body", "article", "main") and "role" not in attributes and "comment" not in attributes:
+        return False
+    if not TELLING.search(attributes):
+        return False
+    return (_attributed_chrome if len(attributes) <= KEPT else _attributed_chrome.__wrapped__)(tag, attributes, in_article)
+
+
 def _container(tag: str, attributes: str) -> int:
     """How surely an element holds the article: 3 for article, 2 for main, 1 by its name, 0 not."""
     if tag == "article":
@@ -90,14 +103,20 @@ def _container(tag: str, attributes: str) -> int:
     if tag == "main":
         return 2
     if attributes and tag in ("div", "section", "td"):
-        for name, *values in ATTRIBUTE.findall(attributes):
-            name, value = name.lower(), (values[0] or values[1] or values[2]).lower()
-            if name == "role" and value in ("main", "article"):
-                return 3 if value == "article" else 2
-            if name == "itemprop" and value == "articlebody":
-                return 3
-            if name in ("class", "id") and re.search(r"(?:^|[\s_-])(?:article|post|entry|story)(?:[_-]?(?:body|content|text))?(?:$|\s)|(?:^|\s)(?:main[_-]?)?content(?:$|\s)", value):
-                return 1
+        return (_named_container if len(attributes) <= KEPT else _named_container.__wrapped__)(attributes)
+    return 0
+
+
+@lru_cache(maxsize=10_000)
+def _named_container(attributes: str) -> int:
+    for name, *values in ATTRIBUTE.findall(attributes):
+        name, value = name.lower(), (values[0] or values[1] or values[2]).lower()
+        if name == "role" and value in ("main", "article"):
+            return 3 if value == "article" else 2
+        if name == "itemprop" and value == "articlebody":
+            return 3
+        if name in ("class", "id") and re.search(r"(?:^|[\s_-])(?:article|post|entry|story)(?:[_-]?(?:body|content|text))?(?:$|\s)|(?:^|\s)(?:main[_-]?)?content(?:$|\s)", value):
+            return 1
     return 0
 
 
