@@ -148,3 +148,70 @@ def test_the_miner_over_bitmaps_gives_the_same_rules():
     args = ((), list(range(7)), 0.3, math.inf, 14, 0.0, 0.001, None, "loss_desc", USE)
     want, got = mine_subtree(ArrayRows(has, w * 7), *args), mine_subtree(BitRows(maps, maps.every()), *args)
     assert want and got == want
+
+
+def test_bitmaps_have_a_bit_a_row_where_weights_are_one():
+    from leanrules.local import Bitmaps, BitRows
+
+    rng = np.random.default_rng(5)
+    w = np.sort(rng.integers(0, 1 << 12, (20_000, 1)), 0)
+    target = rng.random(20_000) < 0.2
+    maps = Bitmaps(w, np.stack([target, ~target], 1).astype(np.int64), range(12))
+    assert maps.bits.shape[1] <= 20_000 // 64 + 2
+    rows = BitRows(maps, maps.every())
+    below = rows.having(11, range(11)).having(10, range(10))  # the highest items of sorted masks leave a quarter of the words
+    assert below.maps.bits.shape[1] <= maps.bits.shape[1] // 3
+    own = (w[:, 0] >> 10 & 3) == 3
+    assert below.totals() == (int((own & target).sum()), int((own & ~target).sum()))
+
+
+def wide_weighted(spark, m=70, rows=600):
+    """Masks of two words with weights of several digits."""
+    rng = np.random.default_rng(9)
+    has = rng.random((rows, m)) < rng.uniform(0.1, 0.8, m)
+    w = [(has[:, k : k + 62] * (np.int64(1) << np.arange(has[:, k : k + 62].shape[1]))).sum(1) for k in (0, 62)]
+    return spark.createDataFrame([(*map(int, x),) for x in zip(*w, rng.integers(0, 6, rows), rng.integers(0, 40, rows), strict=True)], "w0 bigint, w1 bigint, w_pos bigint, w_neg bigint")
+
+
+@pytest.mark.parametrize("most", [1000, 3])
+def test_blocks_count_as_the_broadcast_of_nodes_does(spark, most):
+    from leanrules.counting import bit_blocks, count_bitmask, count_blocks
+    from leanrules.model import mask_of
+
+    wtx = wide_weighted(spark).repartition(2).cache()
+    ids = [0, 1, 2, 40, 61, 62, 65, 69]
+    nodes = [((), ids), ((1,), [2, 40]), ((1, 2), [65]), ((1, 2, 61), [62, 69]), ((65,), [0, 69]), ((0, 1, 2, 40, 61, 62, 65, 69), [])]
+    level = spark.createDataFrame([(*mask_of(s, 2), x, *mask_of([*s, *x], 2)) for s, x in nodes], "s0 bigint, s1 bigint, items array<int>, l0 bigint, l1 bigint")
+    blocks = bit_blocks(wtx, ids, rows=100)
+    assert blocks.count() == 2  # a batch is never cut
+    want = sorted(map(tuple, count_bitmask(wtx, level).where("pos + neg > 0").collect()))
+    assert sorted(map(tuple, count_blocks(blocks, level, ids, most=most).collect())) == want and len(want) > 15
+
+
+def test_a_table_beyond_a_task_is_counted_in_blocks(spark, monkeypatch):
+    from leanrules import mine
+    from leanrules.mine import mine_masks
+    from leanrules.model import MineOptions, Thresholds
+
+    wtx = wide_weighted(spark, rows=300).cache()
+    thr = Thresholds(mincov=0.3, minimp=0.001)
+    found = lambda opts: sorted(map(str, mine_masks(wtx, 70, thr, opts).rules.collect()))
+    want = found(MineOptions())
+    monkeypatch.setattr(mine._Run, "handed_off", lambda *_: pytest.fail("rows were dealt to nodes"))
+    assert found(MineOptions(handoff_rows=100)) == want and len(want) >= 10
+    monkeypatch.undo()
+    monkeypatch.setattr(mine, "MOST_BROADCAST", 5)  # more nodes than are sent: those that fit in a task go there
+    assert found(MineOptions(handoff_rows=200)) == want
+
+
+def test_sub_rules_are_searched_in_blocks(spark):
+    from leanrules.counting import bit_blocks
+    from leanrules.mine import mine_masks
+    from leanrules.model import MineOptions, Thresholds
+    from leanrules.refine import refine_rules
+
+    wtx = wide_weighted(spark, rows=300).cache()
+    rules = mine_masks(wtx, 70, Thresholds(mincov=0.3, minimp=0.001), MineOptions(refine="none")).rules.select("s0", "s1", "pos", "neg")
+    key = lambda df: sorted(map(str, df.select("s0", "s1", "improvement", "best_sub", "best_sub_conf").collect()))
+    want = key(refine_rules(rules, wtx, 0.001))
+    assert key(refine_rules(rules, wtx, 0.001, rows_in_task=0, blocks=bit_blocks(wtx, range(70)), ids=range(70))) == want and want
