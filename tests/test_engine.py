@@ -161,3 +161,18 @@ def test_wide_masks_made_before_the_joins_equal_those_of_joined_rows(spark):
         p, q = want.get(key := frozenset(f"{a}={r[a]}" for a, _ in WIDE_ATTRS if r[a] is not None), (0, 0))
         want[key] = (p + bool(r.t), q + (not r.t))
     assert got == want
+
+
+def test_lines_are_not_shuffled_for_tables_that_can_be_sent(spark, monkeypatch):
+    from leanrules import fixtures
+
+    plans, real = {}, fixtures.stored
+
+    def noted(df, tag):
+        plans[tag] = df._jdf.queryExecution().executedPlan().toString()
+        return real(df, tag)
+
+    monkeypatch.setattr(fixtures, "stored", noted)
+    fixtures.wide_masks(spark, "/root/testdata/sf0.001")
+    joins = [line for line in plans["wide"].splitlines() if "Join [" in line]
+    assert len(joins) == 4 and all("BroadcastHashJoin" in line for line in joins if "suppkey" in line or "custkey" in line)
