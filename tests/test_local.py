@@ -215,3 +215,25 @@ def test_sub_rules_are_searched_in_blocks(spark):
     key = lambda df: sorted(map(str, df.select("s0", "s1", "improvement", "best_sub", "best_sub_conf").collect()))
     want = key(refine_rules(rules, wtx, 0.001))
     assert key(refine_rules(rules, wtx, 0.001, rows_in_task=0, blocks=bit_blocks(wtx, range(70)), ids=range(70))) == want and want
+
+
+def test_runs_on_one_table_send_or_write_it_once(spark, monkeypatch):
+    from leanrules import mine
+    from leanrules.mine import mine_masks
+    from leanrules.model import MineOptions, Thresholds
+
+    wtx = wide_weighted(spark, rows=300).cache()
+    sent, written = [], []
+    context, real, blocks = type(spark.sparkContext), type(spark.sparkContext).broadcast, mine.bit_blocks
+    monkeypatch.setattr(context, "broadcast", lambda self, value: (sent.append(len(value)), real(self, value))[1])
+    monkeypatch.setattr(mine, "bit_blocks", lambda *a: (written.append(a), blocks(*a))[1])
+    for conf in (0.3, 0.15):
+        thr = Thresholds(mincov=0.05, minconf=conf, minimp=0.001, max_len=2)  # most items are frequent, so the masks are not projected
+        small = sorted(map(str, mine_masks(wtx, 70, thr).rules.collect()))
+        if conf == 0.15:
+            assert sent.count(4) == 1 and small  # four columns, for subtrees and sub-rules of both runs
+    monkeypatch.undo()
+    monkeypatch.setattr(mine, "bit_blocks", lambda *a: (written.append(a), blocks(*a))[1])
+    for conf in (0.3, 0.15):
+        got = mine_masks(wtx, 70, Thresholds(mincov=0.05, minconf=conf, minimp=0.001, max_len=2), MineOptions(handoff_rows=100)).rules
+    assert len(written) == 1 and sorted(map(str, got.collect())) == small
